@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, packing, token_store, warc
+from . import exact_dedup, near_dedup, packing, substring_dedup, token_store, warc
 
 
 def table(spark, sf_dir, name):
@@ -17,15 +17,23 @@ def op3_token_store(spark, sf_dir):
     return token_store.digest(table(spark, sf_dir, "documents"))
 
 
+def op4_near_dedup(spark, sf_dir):
+    return near_dedup.digest(table(spark, sf_dir, "documents"))
+
+
 def op6_warc_roundtrip(spark, sf_dir):
     return warc.digest(table(spark, sf_dir, "pages"))
 
 
+def op8_substring_dedup(spark, sf_dir):
+    return substring_dedup.digest(table(spark, sf_dir, "documents"))
+
+
 def op9_best_fit_packing(spark, sf_dir):
     return packing.digest(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_exact_dedup, op3_token_store, op6_warc_roundtrip, op9_best_fit_packing)}
+QUERIES = {f.__name__: f for f in (op1_exact_dedup, op3_token_store, op4_near_dedup, op6_warc_roundtrip, op8_substring_dedup, op9_best_fit_packing)}
 
 _LOWERED = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
