@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from . import exact_dedup, near_dedup, packing, substring_dedup, token_store, warc
+from . import decontamination, exact_dedup, near_dedup, packing, quality, secrets, substring_dedup, token_store, toxicity, warc
 
 
 def table(spark, sf_dir, name):
@@ -13,6 +13,10 @@ def op1_exact_dedup(spark, sf_dir):
     return exact_dedup.digest(table(spark, sf_dir, "documents"))
 
 
+def op2_decontamination(spark, sf_dir):
+    return decontamination.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
+
+
 def op3_token_store(spark, sf_dir):
     return token_store.digest(table(spark, sf_dir, "documents"))
 
@@ -21,10 +25,18 @@ def op4_near_dedup(spark, sf_dir):
     return near_dedup.digest(table(spark, sf_dir, "documents"))
 
 
+def op5_quality(spark, sf_dir):
+    return quality.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
 def op6_warc_roundtrip(spark, sf_dir):
     return warc.digest(table(spark, sf_dir, "pages"))
 
 
+def op7_secret_scan(spark, sf_dir):
+    return secrets.digest(table(spark, sf_dir, "documents"))
+
+
 def op8_substring_dedup(spark, sf_dir):
     return substring_dedup.digest(table(spark, sf_dir, "documents"))
 
@@ -33,7 +45,11 @@ def op9_best_fit_packing(spark, sf_dir):
     return packing.digest(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_exact_dedup, op3_token_store, op4_near_dedup, op6_warc_roundtrip, op8_substring_dedup, op9_best_fit_packing)}
+def op10_toxicity(spark, sf_dir):
+    return toxicity.digest(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+QUERIES = {f.__name__: f for f in (op1_exact_dedup, op2_decontamination, op3_token_store, op4_near_dedup, op5_quality, op6_warc_roundtrip, op7_secret_scan, op8_substring_dedup, op9_best_fit_packing, op10_toxicity)}
 
 _LOWERED = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
