@@ -11,10 +11,12 @@ import re
 
 import numpy as np
 
-CHUNK_LIMIT, BODY_LIMIT = 400_000, 900_000  # entries; about 200 bytes each
+CHUNK_LIMIT = 900_000  # cached chunks; about 200 bytes each
 MARKS = '.,!?;:*%$&#|()[]{}-_=+/"'
 _TWO_SPACES = re.compile(r"\s\s")
-_ODD = re.compile("[\x1c-\x1f\x85]")
+_ODD = re.compile("[\x02\x1c-\x1f\x85]")
+_NOT_AFTER_LETTER = re.compile(r"[,.](?=\s)(?<=[\W_][,.])")
+_GLUED = re.compile(r"[,.](?=\s)(?<=[\W_][,.])(?<!\s[,.])")  # a comma or full stop that belongs to a run of marks
 _CHUNKS = re.compile(r" ?\S+|\s+(?!\S)|\s+")
 _ENCODERS: dict[tuple[str, str], "ChunkEncoder"] = {}
 
@@ -30,60 +32,72 @@ class ChunkEncoder:
         self.tokenizer.encode_special_tokens = True  # their strings are ordinary text
         self.bare: dict[str, bytes] = {"": b""}
         self.spaced: dict[str, bytes] = {}
-        self.bodies: dict[str, bytes] = {"": b""}
-
-    def _split(self, word: str, before: str) -> tuple[str, str]:
-        """Word body and trailing ASCII marks; both tokenizers always cut between a letter and such a mark."""
-        body = word.rstrip(MARKS)
-        if not body or not body[-1].isalpha():
-            return before + word, ""
-        return before + (body.lower() if self.kind == "word" and body.isascii() else body), word[len(body) :]
+        self.marks: dict[str, bytes] = {}
 
     def _learn(self, cache: dict[str, bytes], words: set[str], before: str) -> None:
-        """Adds the ids of new words from those of their bodies and marks."""
-        new = [(w, self._split(w, before)) for w in words if w not in cache]
-        self._encode_bodies({x for _, pair in new for x in pair if x not in self.bodies})
-        for w, (body, marks) in new:
-            cache[w] = self.bodies[body] + self.bodies[marks]
-
-    def _encode_bodies(self, new: set[str]) -> None:
-        """Many bodies go through the tokenizer as one text, between marks of a known id."""
+        """Adds the ids of new words. Both tokenizers always cut between a letter and trailing ASCII marks."""
+        new = words.difference(cache)
+        plain, split = [w for w in new if w[-1:].isalpha()], []
+        if len(plain) < len(new):
+            for w in new:
+                if not w[-1:].isalpha():
+                    body = w.rstrip(MARKS)
+                    if body and body[-1].isalpha():
+                        split.append((w, body, w[len(body) :]))
+                    else:
+                        cache[w] = self._whole(before + w)
+            marks = {m for _, _, m in split}.difference(self.marks)
+            self.marks.update({m: self._whole(m) for m in marks})
+            plain += {body for _, body, _ in split}.difference(cache, new)
+        self._encode_plain(cache, plain, before)
+        for w, body, mark in split:
+            cache[w] = cache[body] + self.marks[mark]
+
+    def _whole(self, text: str) -> bytes:
+        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+
+    def _encode_plain(self, cache: dict[str, bytes], plain: list[str], before: str) -> None:
+        """Many words go through the tokenizer as one text, between marks of a known id."""
         mark = "\x01" if self.kind == "word" else "\n"
-        between = f" {mark} " if self.kind == "word" else mark
+        between = f" {mark} " if self.kind == "word" else mark + before
         mark_id = self.tokenizer.encode(mark, add_special_tokens=False).ids
-        plain = []
-        for w in new:
-            if mark in w or w.isspace():
-                self.bodies[w] = np.array(self.tokenizer.encode(w, add_special_tokens=False).ids, "<u4").tobytes()
-            else:
-                plain.append(w)
-        for lo in range(0, len(plain), 1024):
-            part = plain[lo : lo + 1024]
-            ids = np.array(self.tokenizer.encode(between.join(part), add_special_tokens=False).ids, "<u4")
+        for lo in range(0, len(plain), 512):
+            part = plain[lo : lo + 512]
+            text = between.join(part)
+            if text.count(mark) != len(part) - 1:
+                for w in part:
+                    cache[w] = self._whole(before + w)
+                continue
+            ids = np.array(self.tokenizer.encode_batch_fast([before + text], add_special_tokens=False)[0].ids, "<u4")
             ends = np.append(np.flatnonzero(ids == mark_id[0]), len(ids))
             if len(mark_id) != 1 or len(ends) != len(part):
                 raise ValueError("the tokenizer file doesn't keep the mark between chunks as one token")
             raw, at = ids.tobytes(), 0
             for w, end in zip(part, (ends * 4).tolist()):
-                self.bodies[w] = raw[at:end]
+                cache[w] = raw[at:end]
                 at = end + 4
 
     def encode(self, texts: list[str]) -> list[bytes]:
         """The ids of each text as little-endian unsigned 32-bit integers."""
         if len(self.bare) + len(self.spaced) > CHUNK_LIMIT:
             self.bare, self.spaced = {"": b""}, {}
-        if len(self.bodies) > BODY_LIMIT:
-            self.bodies = {"": b""}
         return self._words(texts) if self.kind == "word" else self._bytes(texts)
 
     def _words(self, texts: list[str]) -> list[bytes]:
-        parts = [t.replace("\n", " ").split(" ") for t in texts]
+        parts = []
+        for t in texts:
+            if "\u03a3" not in t and "\u0130" not in t:  # their lower case depends on what surrounds them
+                t = t.lower()
+            t = t.replace("\n", " ")
+            if not _GLUED.search(t):
+                t = t.replace(", ", " , ").replace(". ", " . ")
+            parts.append(t.split(" "))
         self._learn(self.bare, set().union(*parts), "")
         get = self.bare.__getitem__
         return [b"".join(map(get, p)) for p in parts]
 
     def _bytes(self, texts: list[str]) -> list[bytes]:
-        plans, bare, spaced = [], {"\n"}, set()
+        plans, bare, spaced = [], {"\n", ",", "."}, set()
         for t in texts:
             if _ODD.search(t):
                 plans.append(None)
@@ -91,12 +105,16 @@ class ChunkEncoder:
                 plans.append(chunks := _CHUNKS.findall(t))
                 bare.update(chunks)
             else:
+                if not _NOT_AFTER_LETTER.search(t):  # \x02 marks a chunk that has no space before it
+                    t = t.replace(", ", " \x02, ").replace(". ", " \x02. ").replace(".\n", " \x02.\n")
                 plans.append(lines := [x.split(" ") for x in t.split("\n")])
                 for x in lines:
                     bare.add(x[0])
                     spaced.update(x[1:])
         self._learn(self.bare, bare, "")
-        self._learn(self.spaced, spaced, " ")
+        self._learn(self.spaced, spaced - {"\x02,", "\x02."}, " ")
+        for mark in (",", "."):
+            self.spaced[f"\x02{mark}"] = self.bare[mark]
         first, later, end, out = self.bare.__getitem__, self.spaced.__getitem__, self.bare["\n"], []
         for t, plan in zip(texts, plans):
             if plan is None:
