@@ -38,6 +38,15 @@ def keep(df: DataFrame, tag: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
+def keep_counted(df: DataFrame, tag: str, **measures: Column) -> tuple[DataFrame, dict]:
+    """keep() that also returns aggregates of the rows, taken while they are written."""
+    from pyspark.sql import Observation
+
+    seen = Observation()
+    out = keep(df.observe(seen, *(c.alias(name) for name, c in measures.items())), tag)
+    return out, seen.get
+
+
 def release(spark: SparkSession) -> None:
     """Lets Spark drop the shuffle files of frames that are no longer referenced."""
     gc.collect()

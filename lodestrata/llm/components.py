@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import keep
+from .common import keep_counted
 
 MAX_ROUNDS = 60
 
@@ -17,16 +17,15 @@ def components(links: DataFrame) -> DataFrame:
     Least neighbours are aggregated before the shuffle, so a vertex with very many links is no burden.
     The stars are written after each round; when they no longer change, they are the components.
     """
-    edges = keep(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "links")
-    sign = _sign(edges)
+    edges, sign = _kept(links.select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).where("u <> v").distinct(), "links")
     for _ in range(MAX_ROUNDS):
         both = edges.unionByName(edges.select(F.col("v").alias("u"), F.col("u").alias("v")))
         least = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
         large = both.join(least, "u").where("v > u").select(F.col("v").alias("u"), F.col("m").alias("v")).distinct()
         root = large.groupBy("u").agg(F.min("v").alias("m"))
         small = large.join(root, "u").where("v <> m").select(F.col("v").alias("u"), F.col("m").alias("v")).unionByName(root.select("u", F.col("m").alias("v"))).distinct()
-        edges = keep(small, "stars")
-        before, sign = sign, _sign(edges)
+        before = sign
+        edges, sign = _kept(small, "stars")
         if sign == before:
             break
     else:
@@ -34,5 +33,6 @@ def components(links: DataFrame) -> DataFrame:
     return edges.select(F.col("u").alias("member"), F.col("v").alias("root")).unionByName(edges.select(F.col("v").alias("member"), F.col("v").alias("root")).distinct())
 
 
-def _sign(edges: DataFrame) -> tuple:
-    return tuple(edges.agg(F.count(F.lit(1)), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
+def _kept(edges: DataFrame, tag: str) -> tuple[DataFrame, dict]:
+    """The stored links, with their number and a checksum to see whether a round changed them."""
+    return keep_counted(edges, tag, n=F.count(F.lit(1)), check=F.sum(F.xxhash64("u", "v").cast("decimal(38,0)")))

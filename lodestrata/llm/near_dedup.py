@@ -21,7 +21,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, bit_filter, keep, mix64, powers, release, slices, texts, utf8_parts
+from .common import Rolling, bit_filter, keep, keep_counted, mix64, powers, release, slices, texts, utf8_parts
 from .components import components
 
 WORDS, BANDS, ROWS, SEED = 5, 25, 5, 20240229
@@ -173,27 +173,35 @@ def survivors(a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
     return alive
 
 
+def beside(pairs: DataFrame, values: DataFrame, column: str) -> DataFrame:
+    """(a, b, both): the values of both members of each pair, by one join on the member and one grouping by pair."""
+    sides = pairs.select("a", "b", F.explode(F.array("a", "b")).alias("doc_id"))
+    return sides.join(values, "doc_id").groupBy("a", "b").agg(F.array_sort(F.collect_set(F.struct("doc_id", column))).alias("both")).where(F.size("both") == 2).select("a", "b", F.col("both")[0][column].alias("x"), F.col("both")[1][column].alias("y"))
+
+
 def prune(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     """Pairs (a, b) that survive the sequential test on signatures."""
-    left = reps.select(F.col("doc_id").alias("a"), F.col("signature").alias("sa"))
-    right = reps.select(F.col("doc_id").alias("b"), F.col("signature").alias("sb"))
 
     def work(batches):
         for batch in batches:
             if not len(batch):
                 continue
-            sa, sb = (np.frombuffer(b"".join(batch.column(k).to_pylist()), "<u4").reshape(-1, SIZE) for k in (2, 3))
-            alive = pa.array(survivors(sa, sb, percent))
+            x, y = (np.frombuffer(b"".join(batch.column(k).to_pylist()), "<u4").reshape(-1, SIZE) for k in (2, 3))
+            alive = pa.array(survivors(x, y, percent))
             yield pa.RecordBatch.from_arrays([batch.column(0).take(alive), batch.column(1).take(alive)], ["a", "b"])
 
-    return pairs.join(left, "a").join(right, "b").select("a", "b", "sa", "sb").mapInArrow(work, "a bigint, b bigint")
+    return beside(pairs, reps.select("doc_id", "signature"), "signature").mapInArrow(work, "a bigint, b bigint")
 
 
-def verify(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
-    """Links (a, b) among the pairs, decided on the full sets, which are made again for these documents only."""
-    wanted = pairs.select(F.col("a").alias("doc_id")).unionByName(pairs.select(F.col("b").alias("doc_id"))).distinct()
+def verify(pairs: DataFrame, docs: DataFrame, percent: int, n_pairs: int) -> DataFrame:
+    """Links (a, b) among the pairs, decided on the full sets, which are made again for these documents only.
+
+    A bitmap (about 16 bits a document, at most 32 MB) lets few other documents through; the join drops them.
+    """
+    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id"))
     maybe = texts(docs).withColumn("slot", F.xxhash64("doc_id"))
-    packed = docs.sparkSession.sparkContext.broadcast(bit_filter(wanted, "doc_id"))
+    bits = min(1 << 28, max(1 << 20, 1 << (32 * n_pairs).bit_length()))
+    packed = docs.sparkSession.sparkContext.broadcast(bit_filter(wanted, "doc_id", bits))
 
     def sets(batches):
         bitmap = packed.value
@@ -204,10 +212,6 @@ def verify(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
             for lo, hi in slices(offsets):
                 yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], pa.array([s.tobytes() for s in shingle_sets(offsets, data, lo, hi)], pa.binary())], ["doc_id", "members"])
 
-    full = maybe.mapInArrow(sets, "doc_id bigint, members binary").join(wanted, "doc_id", "left_semi")
-    full = keep(full, "shingle-sets")
-    joined = pairs.join(full.select(F.col("doc_id").alias("a"), F.col("members").alias("ma")), "a").join(full.select(F.col("doc_id").alias("b"), F.col("members").alias("mb")), "b").select("a", "b", "ma", "mb")
-
     def compare(batches):
         for batch in batches:
             good = []
@@ -218,7 +222,13 @@ def verify(pairs: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
             good = pa.array(good, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(good), batch.column(1).filter(good)], ["a", "b"])
 
-    return joined.mapInArrow(compare, "a bigint, b bigint")
+    full = maybe.mapInArrow(sets, "doc_id bigint, members binary")
+    return beside(pairs, full, "members").mapInArrow(compare, "a bigint, b bigint")
+
+
+def linked(candidates: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
+    stored, seen = keep_counted(candidates, "candidates", n=F.count(F.lit(1)))
+    return keep(verify(stored, docs, percent, seen["n"]), "near-links")
 
 
 def compare_blocks(members: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
@@ -280,32 +290,31 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
     spark = docs.sparkSession
     sketched = keep(sketch(docs), "sketches")
     classes = keep(sketched.where("n_shingles > 0").groupBy("set_digest").agg(F.min("doc_id").alias("rep")), "classes")
-    reps = sketched.where("n_shingles > 0").join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi").dropDuplicates(["doc_id"])
+    reps = sketched.where("n_shingles > 0").join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
     reps = keep(reps.select("doc_id", "signature"), "representatives")
     bands = band_rows(reps)
     buckets = bands.groupBy("bucket").agg(F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n")).where("n > 1")
     members = keep(bands.join(buckets, "bucket"), "buckets")
     release(spark)
     pairs = members.where("doc_id <> pivot").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
-    links = keep(verify(keep(prune(pairs, reps, percent), "candidates"), docs, percent), "near-links")
+    links = linked(prune(pairs, reps, percent), docs, percent)
     roots = components(links)
     rest = members.where("doc_id <> pivot").select("bucket", "doc_id")
     for step in range(star_rounds + 1):
         # members other than the pivots so far, in buckets where they lie in more than one component
         rooted = rest.join(roots.select(F.col("member").alias("doc_id"), "root"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("root", "doc_id").alias("root"))
         open_ = rooted.groupBy("bucket").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n")).where("r0 <> r1")
-        rest = keep(rooted.join(open_.select("bucket", "pivot", "n"), "bucket"), "open-buckets")
-        n_rows, n_pairs = rest.agg(F.count(F.lit(1)), F.sum(F.col("n") - 1)).first()
-        if not n_rows:
+        rest, seen = keep_counted(rooted.join(open_.select("bucket", "pivot", "n"), "bucket"), "open-buckets", rows=F.count(F.lit(1)), others=F.sum(F.col("n") - 1))
+        if not seen["rows"]:
             break
-        last = step == star_rounds or n_pairs <= 100 * n_rows
+        last = step == star_rounds or seen["others"] <= BLOCK * seen["rows"]
         if last:
             pairs = compare_blocks(rest.select("bucket", "doc_id", "root", "n"), reps, percent)
         else:
             heads = rest.where("doc_id = pivot").select("bucket", F.col("root").alias("head_root")).distinct()
             pairs = rest.where("doc_id <> pivot").join(heads, "bucket").where("root <> head_root").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
             pairs = prune(pairs, reps, percent)
-        more = keep(verify(keep(pairs, "candidates"), docs, percent), "near-links")
+        more = linked(pairs, docs, percent)
         links = links.unionByName(more)
         roots = components(links)
         release(spark)
