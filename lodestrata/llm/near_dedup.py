@@ -174,9 +174,9 @@ def survivors(a: np.ndarray, b: np.ndarray, percent: int) -> np.ndarray:
 
 
 def beside(pairs: DataFrame, values: DataFrame, column: str) -> DataFrame:
-    """(a, b, both): the values of both members of each pair, by one join on the member and one grouping by pair."""
-    sides = pairs.select("a", "b", F.explode(F.array("a", "b")).alias("doc_id"))
-    return sides.join(values, "doc_id").groupBy("a", "b").agg(F.array_sort(F.collect_set(F.struct("doc_id", column))).alias("both")).where(F.size("both") == 2).select("a", "b", F.col("both")[0][column].alias("x"), F.col("both")[1][column].alias("y"))
+    """(a, b, x, y): the pairs with the values of both members. Both joins use one exchange of the values."""
+    left, right = values.select(F.col("doc_id").alias("a"), F.col(column).alias("x")), values.select(F.col("doc_id").alias("b"), F.col(column).alias("y"))
+    return pairs.join(left, "a").join(right, "b").select("a", "b", "x", "y")
 
 
 def prune(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
