@@ -58,8 +58,14 @@ def _ranks(batch: pa.RecordBatch, labels: pa.Array) -> tuple[np.ndarray, np.ndar
 
 
 def item_sets(tx: DataFrame, collapse: bool = False) -> DataFrame:
-    """(items array<string>, weight): one row per transaction, or per distinct one with collapse."""
-    sets = tx.groupBy("tid").agg(F.collect_set("item").alias("items"))
+    """(items array<string>, weight): one row per transaction, or per distinct one with collapse.
+
+    tx: (tid, item) rows, or ready sets in a column `items` (no shuffle then).
+    """
+    if "items" in tx.columns:
+        sets = tx.select(F.filter(F.array_distinct("items"), lambda x: x.isNotNull() & (x != "")).alias("items")).where(F.size("items") > 0)
+    else:
+        sets = tx.groupBy("tid").agg(F.collect_set("item").alias("items"))
     if collapse:
         return sets.select(F.array_sort("items").alias("items")).groupBy("items").agg(F.count(F.lit(1)).alias("weight"))
     return sets.select("items", F.lit(1).cast("bigint").alias("weight"))

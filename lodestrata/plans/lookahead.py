@@ -84,7 +84,7 @@ def mine_maximal(
     for c in constraints:
         drop = getattr(c, "items", None)
         if drop and type(c).exclude is not Constraint.exclude:
-            tx = tx.where(~F.col("item").isin(list(drop)))
+            tx = tx.select(F.filter("items", lambda x: ~x.isin(list(drop))).alias("items")) if "items" in tx.columns else tx.where(~F.col("item").isin(list(drop)))
     began = time.time()
     data = encode(tx, minsup, "label" if order == "static" else "support", collapse, run_dir)
     log = PassLog()
