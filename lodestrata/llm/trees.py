@@ -71,7 +71,8 @@ class _Grower:
                 gs, hs = np.bincount(b, grad[own], self.width).cumsum(), np.bincount(b, hess[own], self.width).cumsum()
                 k = len(self.edges[f])
                 gl, hl = gs[:k], hs[:k]
-                gain = gl**2 / (hl + self.ridge) + (g - gl) ** 2 / (h - hl + self.ridge) - g**2 / (h + self.ridge)
+                with np.errstate(divide="ignore", invalid="ignore"):
+                    gain = gl**2 / (hl + self.ridge) + (g - gl) ** 2 / (h - hl + self.ridge) - g**2 / (h + self.ridge)
                 gain[(hl < self.least) | (h - hl < self.least)] = -1
                 at = int(gain.argmax())
                 if gain[at] > best[0]:

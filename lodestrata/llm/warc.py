@@ -73,7 +73,7 @@ def parse_record(data: bytes, at: int = 0) -> tuple[dict, int]:
     head = {}
     for line in data[at:end].split(b"\r\n")[1:]:
         name, colon, value = line.partition(b":")
-        if not colon:
+        if not colon or any(c < 32 and c != 9 for c in line):
             raise Damaged("bad header line")
         head[name.strip().lower().decode("latin-1")] = value.strip().decode("utf-8", "replace")
     try:

@@ -1,0 +1,509 @@
+"""Training-data operators against brute force, round trips and held-out accuracy, with awkward rows."""
+
+import hashlib
+import random
+import re
+import zlib
+from collections import Counter
+
+import numpy as np
+import pytest
+
+UP = str.maketrans("ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+SCHEMA = "doc_id bigint, text string, lang string, source string, n_chars bigint, keep_id string, rep string"
+
+
+def frame(spark, texts):
+    """Extra columns have names that operators use themselves."""
+    return spark.createDataFrame([(k, t, None, "src0", None, "x", "y") for k, t in texts], SCHEMA).repartition(3)
+
+
+def corpus(spark, sf_dir):
+    return spark.read.parquet(f"{sf_dir}/documents.parquet")
+
+
+def awkward():
+    rng = random.Random(3)
+    words = ["alpha", "beta", "Gamma", "delta", "été", "x1", "..", "zwölf"]
+    long = " ".join(rng.choice(words) for _ in range(3000))
+    near = long.split()
+    near[7], near[1500] = "changed", "too"
+    return [(0, None), (1, ""), (2, " \n"), (3, "one two"), (4, "One Two"), (5, long), (6, long.upper()), (7, " ".join(near)), (8, "a b c d e"), (9, "a b c d e"), (10, "é"), (11, "É"), (12, "x" * 500), (13, "ab " * 400), (14, None)]
+
+
+@pytest.fixture(scope="module")
+def texts_():
+    return awkward()
+
+
+def test_exact_dedup(spark, texts_):
+    from lodestrata.llm import exact_dedup as E
+
+    low = {k: (t or "").translate(UP) for k, t in texts_}
+    groups = {}
+    for k, t in low.items():
+        groups.setdefault(t, []).append(k)
+    got = {r["doc_id"]: r for r in E.digest(frame(spark, texts_)).collect()}
+    assert len(got) == len(texts_)
+    for k, t in low.items():
+        r = got[k]
+        assert (r["keep_id"], r["group_size"], r["kept"], r["text_sha256"]) == (max(groups[t]), len(groups[t]), k == max(groups[t]), hashlib.sha256(t.encode()).hexdigest())
+    left = E.drop_exact_duplicates(frame(spark, texts_))
+    assert left.columns == SCHEMA.replace(" bigint", "").replace(" string", "").split(", ")
+    assert sorted(r["doc_id"] for r in left.collect()) == sorted(max(g) for g in groups.values())
+    assert E.digest(frame(spark, [])).count() == 0
+    twice = E.digest(frame(spark, [(1, "q"), (1, "q"), (0, "Q")])).collect()
+    assert {(r["keep_id"], r["group_size"]) for r in twice} == {(1, 3)} and sum(r["kept"] for r in twice) == 2
+
+
+def shingles(t):
+    w = re.findall(r"[^\x20\x09-\x0D]+", (t or "").translate(UP))
+    return frozenset(tuple(w[k : k + 5]) for k in range(len(w) - 4)) if len(w) >= 5 else frozenset([tuple(w)]) if w else frozenset()
+
+
+def near_groups(texts, percent=85):
+    sets = {k: shingles(t) for k, t in texts}
+    root = {k: k for k in sets}
+
+    def find(x):
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    ids = sorted(sets)
+    for i, a in enumerate(ids):
+        for b in ids[i + 1 :]:
+            both = len(sets[a] & sets[b])
+            if both and 100 * both >= percent * (len(sets[a]) + len(sets[b]) - both):
+                x, y = find(a), find(b)
+                root[max(x, y)] = min(x, y)
+    return {k: (len(sets[k]), find(k)) for k in ids}
+
+
+def test_near_dedup(spark, texts_, sf_dir):
+    from lodestrata.llm import near_dedup as N
+
+    real = [(r["doc_id"] + 100, r["text"]) for r in corpus(spark, sf_dir).collect()]
+    for texts in (texts_, real):
+        got = {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in N.digest(frame(spark, texts)).collect()}
+        assert got == near_groups(texts)
+    left = N.drop_near_duplicates(frame(spark, texts_))
+    assert sorted(r["doc_id"] for r in left.collect()) == sorted(k for k, (_, c) in near_groups(texts_).items() if k == c)
+    assert N.digest(frame(spark, [])).count() == 0
+
+
+def test_near_dedup_chains_and_blocks(spark, monkeypatch):
+    """A chain whose ends are far apart is one group, also when buckets are compared in tiny blocks."""
+    from lodestrata.llm import near_dedup as N
+
+    rng = random.Random(5)
+    words = [f"w{k}" for k in range(4000)]
+    now, texts = [rng.choice(words) for _ in range(300)], []
+    for k in range(40):
+        texts.append((k, " ".join(now)))
+        now = list(now)
+        at = rng.randrange(300)
+        now[at] = rng.choice(words)
+        now[(at + 40) % 300] = rng.choice(words)
+    rng.shuffle(texts)
+    want = near_groups(texts)
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in N.digest(frame(spark, texts)).collect()} == want
+    monkeypatch.setattr(N, "BLOCK", 3)
+    assert {r["doc_id"]: (r["n_shingles"], r["component_id"]) for r in N.groups(frame(spark, texts), star_rounds=1).collect()} == want
+
+
+def test_bayesian_thresholds():
+    from lodestrata.llm.near_dedup import BATCH, SIZE, least_matches
+
+    rows = least_matches()
+    assert [n for n, _ in rows] == list(range(BATCH, SIZE + 1, BATCH)) and all(0 < m < n for n, m in rows)
+    rng = np.random.default_rng(0)
+    runs = rng.random((20000, SIZE)) < 0.85
+    assert all(runs[:, :n].sum(1).min() >= m for n, m in rows)
+
+
+def test_components(spark):
+    from lodestrata.llm.components import components
+
+    rng = random.Random(1)
+    links = [(rng.randrange(300), rng.randrange(300)) for _ in range(160)] + [(k, k + 1) for k in range(400, 440)]
+    root = {}
+
+    def find(x):
+        root.setdefault(x, x)
+        while root[x] != x:
+            x = root[x]
+        return x
+
+    for a, b in links:
+        if a != b:
+            x, y = find(a), find(b)
+            root[max(x, y)] = min(x, y)
+    got = {r["member"]: r["root"] for r in components(spark.createDataFrame(links, "a bigint, b bigint")).collect()}
+    assert got == {k: find(k) for k in root}
+
+
+def removed(texts, length=100):
+    seen, out = set(), {}
+    for k, t in sorted(texts, key=lambda x: x[0]):
+        b = (t or "").encode()
+        gone = np.zeros(len(b) + 1, bool)
+        for p in range(len(b) - length + 1):
+            w = b[p : p + length]
+            if w in seen:
+                gone[p : p + length] = True
+            seen.add(w)
+        kept = bytes(x for x, g in zip(b, gone) if not g)
+        out[k] = (len(b), int(gone[:-1].sum()), int((np.diff(gone[:-1].astype(int), prepend=0) == 1).sum()), hashlib.sha256(kept).hexdigest())
+    return out
+
+
+@pytest.mark.parametrize("hot", [5000, 1])
+def test_substring_dedup(spark, texts_, monkeypatch, hot):
+    from lodestrata.llm import substring_dedup as S
+
+    monkeypatch.setattr(S, "HOT_UNITS", hot)
+    rng = random.Random(2)
+    piece = "".join(rng.choice("abcde fghij") for _ in range(180))
+    texts = texts_ + [(20 + k, "".join(rng.choice("klmno pq") for _ in range(rng.randrange(200))) + piece[rng.randrange(40) :] + "é" * k) for k in range(12)]
+    got = {r["doc_id"]: tuple(r)[1:] for r in S.digest(frame(spark, texts)).collect()}
+    assert got == removed(texts)
+    assert S.digest(frame(spark, [])).count() == 0
+    rows = S.clean(frame(spark, texts)).collect()
+    assert all(hashlib.sha256(bytes(r["kept"])).hexdigest() == r["kept_sha256"] and r["n_bytes"] - len(r["kept"]) == r["n_removed"] == sum(s["end"] - s["start"] for s in r["spans"]) for r in rows)
+
+
+def test_suffix_array():
+    from lodestrata.llm.suffix_array import prefixes_reach, suffix_array
+
+    rng = np.random.default_rng(0)
+    for n in [1, 2, 3, *rng.integers(1, 120, 150).tolist()]:
+        s = rng.integers(0, int(rng.integers(1, 5)), n).astype(np.uint8)
+        raw, order = s.tobytes(), suffix_array(s)
+        assert order.tolist() == sorted(range(n), key=lambda i: raw[i:])
+        reach = prefixes_reach(s, order, 8)
+        for k in range(1, n):
+            a, b = raw[order[k] : order[k] + 8], raw[order[k - 1] : order[k - 1] + 8]
+            assert reach[k] == (a == b and len(a) == 8)
+
+
+def test_long_texts_are_cut_into_segments(monkeypatch):
+    from lodestrata.llm import near_dedup as N
+    from lodestrata.llm import substring_dedup as S
+
+    rng = random.Random(9)
+    raw = np.frombuffer(" ".join(f"w{rng.randrange(500)}" for _ in range(4000)).encode(), np.uint8)
+    whole = N.shingle_sets(np.array([0, len(raw)]), raw, 0, 1)[0]
+    monkeypatch.setattr(N, "SEGMENT", 500)
+    assert (N.shingle_sets(np.array([0, len(raw)]), raw, 0, 1)[0] == whole).all()
+    monkeypatch.setattr(S, "SEGMENT", 700)
+    windows = sum(int(S.units(block, bounds)[2].sum()) for _, _, block, bounds in S.unit_blocks(np.array([0, len(raw)]), raw))
+    assert windows == len(raw) - 99
+
+
+@pytest.mark.parametrize("name,kind", [("byte_bpe_50k.json", "byte"), ("word_bpe_49k.json", "word")])
+def test_chunked_tokenizing(spark, sf_dir, texts_, name, kind):
+    from lodestrata import _tokenizer_assets
+    from tokenizers import Tokenizer
+
+    from lodestrata.llm.tokens import ChunkEncoder
+
+    rng = random.Random(1)
+    texts = [t or "" for _, t in texts_] + [r["text"] for r in corpus(spark, sf_dir).limit(60).collect()]
+    texts += ["".join(rng.choice("ab1 \n'.,\t éΣ") for _ in range(30)) for _ in range(1500)] + ["\x1ca b", "A\r\nB", "a\x01b \x01", "x\x02, y", "<|endoftext|> a", "a.,  b .\nc", "it's 'S x"]
+    whole = Tokenizer.from_file(_tokenizer_assets.path(name))
+    whole.encode_special_tokens = True
+    got = ChunkEncoder(_tokenizer_assets.path(name), kind).encode(texts)
+    for t, raw in zip(texts, got):
+        assert np.frombuffer(raw, "<u4").tolist() == whole.encode(t, add_special_tokens=False).ids, repr(t)
+
+
+def test_packing(spark, texts_):
+    from tokenizers import Tokenizer
+
+    from lodestrata.llm import packing as P
+
+    tokenizer = Tokenizer.from_file(P.tokenizer_path())
+    want = {k: tokenizer.encode(t or "", add_special_tokens=False).ids + [1] for k, t in texts_}
+    rows = P.pack(frame(spark, texts_), capacity=256).collect()
+    by_doc, by_sequence = {}, {}
+    for r in rows:
+        by_doc.setdefault(r["doc_id"], []).append(r)
+        by_sequence.setdefault(r["sequence_id"], []).append(r)
+    for k, ids in want.items():
+        parts = sorted(by_doc[k], key=lambda r: r["piece"])
+        assert [p["piece"] for p in parts] == list(range(len(parts))) and all(p["length"] == 256 for p in parts[:-1])
+        assert b"".join(bytes(p["ids"]) for p in parts) == np.array(ids, "<u4").tobytes()
+        assert all(zlib.crc32(bytes(p["ids"])) == p["ids_crc32"] for p in parts)
+    for parts in by_sequence.values():
+        at = 0
+        for p in sorted(parts, key=lambda r: r["offset"]):
+            assert p["offset"] == at
+            at += p["length"]
+        assert at <= 256
+    whole = {r["sequence_id"]: r for r in P.sequences(P.pack(frame(spark, texts_), capacity=256)).collect()}
+    assert sum(r["n_tokens"] for r in whole.values()) == sum(map(len, want.values())) and all(len(r["ids"]) == 4 * r["n_tokens"] for r in whole.values())
+    assert P.digest(frame(spark, [])).count() == 0
+
+
+def test_packing_plan_is_best_fit_decreasing():
+    from lodestrata.llm.packing import plan
+
+    rng = random.Random(0)
+    for _ in range(60):
+        capacity = rng.choice([16, 100])
+        lengths = [rng.randint(1, capacity) for _ in range(rng.randint(1, 200))]
+        rows = plan(Counter(lengths), capacity)
+        fill = Counter()
+        for n, _, count, first, offset in rows.tolist():
+            for s in range(first, first + count):
+                assert fill[s] == offset
+                fill[s] += n
+        assert max(fill.values()) <= capacity and sum(fill.values()) == sum(lengths)
+        gaps = []
+        for n in sorted(lengths, reverse=True):
+            fit = [g for g in gaps if g >= n]
+            if fit:
+                gaps.remove(min(fit))
+                gaps.append(min(fit) - n)
+            else:
+                gaps.append(capacity - n)
+        assert len(fill) <= len(gaps) + 1
+
+
+def test_token_files(spark, texts_, tmp_path):
+    from tokenizers import Tokenizer
+
+    from lodestrata.llm import token_store as T
+
+    tokenizer = Tokenizer.from_file(T.tokenizer_path())
+    rows = T.read(T.write(frame(spark, texts_), folder=f"file://{tmp_path}/ids"), with_ids=True).collect()
+    got, start = {r["doc_id"]: r for r in rows}, 0
+    assert len(rows) == len(texts_)
+    for k, t in sorted(texts_):
+        ids = tokenizer.encode(t or "", add_special_tokens=False).ids + [0]
+        raw = np.array(ids, "<u4").tobytes()
+        assert (got[k]["start"], got[k]["n_tokens"], got[k]["ids_crc32"], bytes(got[k]["ids"])) == (start, len(ids), zlib.crc32(raw), raw)
+        start += len(ids)
+    firsts = [next(T.read_file(p.read_bytes()))[0][0] for p in sorted((tmp_path / "ids").iterdir())]
+    assert firsts == sorted(firsts)
+    assert T.digest(frame(spark, [])).count() == 0
+
+
+def test_huffman():
+    from lodestrata.llm import token_store as T
+
+    rng = np.random.default_rng(0)
+    for n in (1, 2, 3, 50, 1000):
+        counts = (rng.pareto(0.6, n) * 3).astype(np.int64) + (rng.random(n) < 0.9)
+        lengths = T.code_lengths(counts, 12)
+        used = lengths[counts > 0].astype(int)
+        assert used.max(initial=0) <= 12 and (lengths[counts == 0] == 0).all()
+        if len(used) > 1:
+            assert sum(2.0 ** -used) == 1
+        ids = rng.choice(np.flatnonzero(counts), 500) if len(used) else np.zeros(0, int)
+        stream, marks, _ = T.pack_bits(ids, lengths, T.canonical(lengths))
+        assert (T.unpack_bits(stream, marks, len(ids), T.table_of(lengths)) == ids).all()
+        # any stretch alone
+        if len(marks) > 1:
+            assert (T.unpack_bits(stream, marks[1:2], 64, T.table_of(lengths)) == ids[64:128]).all()
+    import heapq
+
+    counts = rng.integers(1, 1000, 40)
+    heap = [(int(c), k, [k]) for k, c in enumerate(counts)]
+    heapq.heapify(heap)
+    cost, k = 0, 100
+    while len(heap) > 1:
+        a, b = heapq.heappop(heap), heapq.heappop(heap)
+        cost += a[0] + b[0]
+        heapq.heappush(heap, (a[0] + b[0], k := k + 1, []))
+    assert int((counts * T.code_lengths(counts, 18)).sum()) == cost
+
+
+def test_warc(spark, tmp_path):
+    from lodestrata.llm import warc as W
+
+    pages = [(5, "http://a/\r\nx", "<p>é</p>"), (3, "u", "<p>é</p>"), (9, None, None), (8, "u", ""), (7, "u", "WARC/1.1\r\n\r\n\x1f"), (3, "u", "<p>é</p>")]
+    df = spark.createDataFrame([(*p, "z") for p in pages], "page_id bigint, url string, html string, first string")
+    rows = sorted(map(tuple, W.digest(df).collect()), key=str)
+    first = {"<p>é</p>": 3, "": 8, pages[4][2]: 7}
+    want = [(k, len((h or "").encode()), W.sha1_base32((h or "").encode()), "response" if k == first[h or ""] else "revisit", None if k == first[h or ""] else first[h or ""]) for k, _, h in pages]
+    assert rows == sorted(want, key=str)
+    assert {r["record_type"] for r in W.read(W.write(df, min_bytes=100)).collect()} == {"response"}
+    assert W.digest(df.limit(0)).count() == 0
+    for packed in (True, False):
+        records = [W.make_record(k, "u", f"page {k} ".encode() * 20, compress=packed) for k in range(5)]
+        broken = bytearray(b"".join(records))
+        hurt = len(records[0]) + len(records[1]) // 2
+        broken[hurt : hurt + 8] = b"\0" * 8
+        broken = bytes(broken[: len(broken) - 9])
+        seen = list(W.salvage(broken))
+        assert [(k, x["head"]["warc-page-id"]) for k, _, _, x in seen if k == "record"] == [("record", "0"), ("record", "2"), ("record", "3")]
+        gaps = [(a, b) for k, a, b, _ in seen if k == "gap"]
+        assert gaps[0] == (len(records[0]), len(records[0]) + len(records[1])) and gaps[1][1] == len(broken)
+        assert sum(b - a for _, a, b, _ in seen) == len(broken)
+    (tmp_path / "x.warc.gz").write_bytes(b"junk" + W.make_record(1, "u", b"abc"))
+    listing = spark.createDataFrame([(f"file://{tmp_path}/x.warc.gz",)], "path string")
+    assert [(r["gap_offset"], r["gap_bytes"]) for r in W.gaps(listing).collect()] == [(0, 4)]
+    assert W.read(listing, with_payload=True).first()["payload"] == bytearray(b"abc")
+
+
+def test_decontamination(spark, texts_):
+    from lodestrata.llm import decontamination as D
+
+    rng = random.Random(4)
+
+    def distances(a, t):
+        before = [0] * (len(t) + 1)
+        for i, c in enumerate(a, 1):
+            now = [i]
+            for j, e in enumerate(t, 1):
+                now.append(min(before[j] + 1, now[-1] + 1, before[j - 1] + (c != e)))
+            before = now
+        return before[1:]
+
+    for _ in range(80):
+        a, t = ("".join(rng.choice("abc") for _ in range(rng.randint(1, n))) for n in (14, 40))
+        assert list(D.Pattern(a).ends(t)) == distances(a, t)
+    item = "".join(rng.choice("abcdefgh ") for _ in range(160)).replace("  ", " x")
+    item = D.normal(item)
+
+    def edited(n):
+        out = list(item)
+        for p in rng.sample(range(len(out)), n):
+            out[p] = "Z"
+        return "".join(out)
+
+    most = D.budget(item)
+    docs = texts_ + [(50, f"before {item.upper()} after"), (51, "x " + edited(most)), (52, edited(most + 3)), (53, item[:100])]
+    bench = spark.createDataFrame([(1, item, "q"), (2, item, "q"), (3, None, "q"), (4, "", "q"), (None, item, "q")], "item_id bigint, text string, doc_id string")
+    want = set()
+    for k, t in docs:
+        d = min(distances(item, D.normal(t or "")) or [999])
+        want |= {(k, i) for i in (1, 2) if d <= most}
+    assert {(50, 1), (51, 1)} <= want and not {(52, 1), (53, 1)} & want
+    assert {(r["doc_id"], r["item_id"]) for r in D.digest(frame(spark, docs), bench).collect()} == want
+    assert D.drop_contaminated(frame(spark, docs), bench).count() == len(docs) - 2
+    assert D.digest(frame(spark, docs), bench.limit(0)).count() == 0 and D.digest(frame(spark, []), bench).count() == 0
+
+
+def auc(score, label):
+    a, b = score[label == 1], score[label == 0]
+    return ((a[:, None] > b[None]).mean() + (a[:, None] == b[None]).mean() / 2) if len(a) and len(b) else 1.0
+
+
+def test_classifiers(spark, texts_):
+    from lodestrata.llm import quality, toxicity
+
+    folder = "/root/testdata/sf0.01"
+    docs, labels = spark.read.parquet(f"{folder}/documents.parquet"), spark.read.parquet(f"{folder}/labels.parquet")
+    truth = labels.toPandas().set_index("doc_id")
+    for module, label, least in ((quality, "quality", 0.97), (toxicity, "toxic", 0.7)):
+        got = module.digest(docs, labels).toPandas().set_index("doc_id")
+        assert len(got) == docs.count() and got.score.between(0, 1).all()
+        assert all(got.held_out[k] == (zlib.crc32(str(k).encode()) % 5 == 0) for k in got.index)
+        own = got.join(truth, how="inner")
+        own = own[own.held_out]
+        assert auc(own.score.to_numpy(), own[label].to_numpy()) >= least
+        # labels of the held-out fold play no part
+        import pyspark.sql.functions as F
+
+        flipped = labels.withColumn(label, F.when(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 5 == 0, 1 - F.col(label)).otherwise(F.col(label)))
+        again = module.digest(docs, flipped).toPandas().set_index("doc_id")
+        assert np.allclose(again.score.sort_index(), got.score.sort_index())
+        odd = module.digest(frame(spark, texts_), labels.limit(0)).toPandas()
+        assert len(odd) == len(texts_) and odd.score.nunique() == 1
+        assert module.digest(frame(spark, []), labels).count() == 0
+    field = toxicity.fit(docs, labels)
+    row = {r["doc_id"]: r for r in toxicity.score(frame(spark, [(1, "Thhe idiot, was here"), (2, "the was here"), (3, None)]), field, with_spans=True).collect()}
+    assert [(s["start"], s["end"]) for s in row[1]["spans"]] == [(5, 10)] and row[1]["score"] >= 0.5 > row[2]["score"] and row[3]["score"] == pytest.approx(row[2]["score"], abs=0.05)
+
+
+def test_forward_backward_equals_enumeration():
+    from itertools import product
+
+    from lodestrata.llm.toxicity import chain_marginals
+
+    rng = np.random.default_rng(0)
+    sizes = [1, 3, 5, 2, 9]
+    u, first = rng.normal(size=sum(sizes)) * 2, np.zeros(sum(sizes), bool)
+    first[np.cumsum([0, *sizes[:-1]])] = True
+    moves, start = rng.normal(size=(2, 2)), rng.normal(size=2)
+    want, at = [], 0
+    for n in sizes:
+        total, hit = 0.0, np.zeros(n)
+        for path in product((0, 1), repeat=n):
+            z = start[path[0]] + sum(moves[a, b] for a, b in zip(path, path[1:])) + sum(u[at + k] for k in range(n) if path[k])
+            total += np.exp(z)
+            hit += np.exp(z) * np.array(path)
+        want.append(hit / total)
+        at += n
+    for lane in (2, 3, 64):
+        assert np.allclose(chain_marginals(u, first, moves, start, lane), np.concatenate(want))
+
+
+def test_trees(spark):
+    from lodestrata.llm.trees import boost, forest, to_sql
+
+    rng = np.random.default_rng(0)
+    x = rng.normal(size=(600, 4))
+    y = ((x[:, 0] > 0) ^ (x[:, 1] > 0.3)).astype(float)
+    assert ((boost(x, y).sums(x) > 0) == y).mean() > 0.97
+    f = forest(x, y, trees=30, depth=7)
+    assert ((f.sums(x) > 0.5) == y).mean() > 0.9
+    df = spark.createDataFrame([tuple(map(float, r)) for r in x[:50]], "a double, b double, c double, d double")
+    sums = [sum(r) for r in df.selectExpr(*to_sql(f, ["a", "b", "c", "d"])).collect()]
+    assert np.allclose(sums, f.sums(x[:50]), atol=1e-6)
+    assert boost(x[:0], y[:0]).sums(x[:3]).tolist() == [0.0] * 3
+
+
+def test_secrets(spark, texts_):
+    from lodestrata.llm import secrets as S
+
+    key = "9c8b45435718dcc700c184a7e303cdc64c6a8f7f"
+    docs = texts_ + [(30, f'the token = "{key}" and'), (31, f"commit {key} and"), (32, "card 9807915762804490 end"), (33, f'a token = "{key}", b token = "{key}"')]
+    rows = S.scan(frame(spark, docs)).collect()
+    got = {}
+    for r in rows:
+        got.setdefault(r["doc_id"], []).append((r["candidate"], r["is_secret"]))
+    assert got[30] == [(key, True)] and got[31] == [(key, False)] and got[32] == [("9807915762804490", False)] and got[33] == [(key, True)] * 2
+    plan = S.scan(frame(spark, docs))._jdf.queryExecution().executedPlan().toString()
+    assert "Python" not in plan and "Arrow" not in plan
+    assert S.digest(frame(spark, [])).count() == 0
+
+
+def test_pipeline(spark, sf_dir, tmp_path):
+    import corpus_pipeline as C
+
+    from lodestrata.llm import decontamination, near_dedup
+
+    docs, seen = corpus(spark, sf_dir), []
+    for name, stage in C.STAGES:
+        stage(spark, docs, sf_dir).write.parquet(str(tmp_path / name))
+        docs = spark.read.parquet(str(tmp_path / name))
+        seen.append((name, docs))
+    assert all(df.columns == corpus(spark, sf_dir).columns for _, df in seen[:-1])
+    sizes = [df.count() for _, df in seen[:-1]]
+    assert sizes == sorted(sizes, reverse=True) and sizes[-1] > 0.6 * corpus(spark, sf_dir).count()
+    left = [(r["doc_id"], r["text"]) for r in seen[-2][1].collect()]
+    assert len({t.translate(UP) for _, t in left}) == len(left)
+    assert all(k == c for k, (_, c) in near_groups(left).items())
+    items = [decontamination.normal(r["text"]) for r in spark.read.parquet(f"{sf_dir}/benchmark.parquet").collect()]
+    assert not any(i in decontamination.normal(t) for _, t in left for i in items)
+    assert {r["doc_id"] for r in seen[-1][1].collect()} == {k for k, _ in left}
+    assert near_dedup.PERCENT >= 80
+
+
+@pytest.mark.parametrize("name", ["op1_exact_dedup", "op6_warc_roundtrip"])
+def test_registered_sql(spark, sf_dir, name):
+    import duckdb
+
+    from lodestrata.llm import queries as Q
+
+    con = duckdb.connect()
+    for t in ("documents", "pages"):
+        con.sql(f"CREATE VIEW {t} AS SELECT * FROM '{sf_dir}/{t}.parquet'")
+    have, want = Q.QUERIES[name](spark, sf_dir), con.sql(Q.ORACLE_SQL[name])
+    columns = sorted(have.columns)
+    assert columns == sorted(want.columns)
+    assert sorted(map(str, (tuple(r[c] for c in columns) for r in have.collect()))) == sorted(map(str, want.select(*columns).fetchall()))
