@@ -15,9 +15,9 @@ def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def read_baskets(spark: SparkSession, path: str, sep: str = r"\s+") -> DataFrame:
-    """One transaction per text line -> (tid, item); tid is a hash of file, position-free id of the line."""
-    lines = spark.read.text(path).where(F.trim("value") != "").select(F.monotonically_increasing_id().alias("tid"), F.explode(F.split(F.trim("value"), sep)).alias("item"))
-    return lines.where("item <> ''").distinct()
+    """One transaction per text line -> (tid, item) rows without repeats; empty lines are left out."""
+    lines = spark.read.text(path).where(F.trim("value") != "").withColumn("tid", F.monotonically_increasing_id())
+    return lines.select("tid", F.array_distinct(F.split(F.trim("value"), sep)).alias("items")).select("tid", F.explode("items").alias("item")).where("item <> ''")
 
 
 def read_long(spark: SparkSession, path: str, fmt: str = "csv", **options) -> DataFrame:
