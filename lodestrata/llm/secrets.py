@@ -24,6 +24,8 @@ from .trees import FlatTrees, forest, to_sql
 
 #: a candidate: at least 16 characters of a key's alphabet with a digit among them
 TOKEN = r"(?<![A-Za-z0-9+/_=.-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{16,}(?![A-Za-z0-9+/_=-])"
+#: cheap and necessary: of 16 characters or more with a digit, one side of the digit has at least 8
+MAY_HAVE = r"[0-9][A-Za-z0-9+/_=-]{8}|[A-Za-z0-9+/_=-]{8}[0-9]"
 #: fixed values: words that announce a secret
 TELLING = ("token", "secret", "passwd", "password", "api_key", "apikey", "auth", "bearer", "private", "credential")
 #: fixed values: frequent English two-letter steps, the dictionary of the coverage feature
@@ -100,7 +102,7 @@ def fit(spark: SparkSession, findings: list[tuple[str, str, str, int]] | None =
 
 def candidates(docs: DataFrame) -> DataFrame:
     """(doc_id, nth, candidate, before, after): nth counts the candidates of a text."""
-    found = texts(docs).withColumn("found", F.expr(f"regexp_extract_all(text, r\"((?s:.{{0,24}}))({TOKEN})(?=((?s:.{{0,4}})))\", 0)").cast("array<string>"))
+    found = texts(docs).where(F.col("text").rlike(MAY_HAVE)).withColumn("found", F.expr(f"regexp_extract_all(text, r\"((?s:.{{0,24}}))({TOKEN})(?=((?s:.{{0,4}})))\", 0)").cast("array<string>"))
     rows = found.where(F.size("found") > 0).select("doc_id", "text", F.posexplode("found").alias("nth", "whole"))
     rows = rows.withColumn("candidate", F.regexp_extract("whole", f"({TOKEN})$", 1))
     # the text after the candidate: what follows the nth occurrence of the match
