@@ -5,7 +5,7 @@ from __future__ import annotations
 import random
 from itertools import combinations
 
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..model import RESULT, TooManyPatterns
@@ -148,8 +148,31 @@ def length_histogram(result: DataFrame) -> DataFrame:
     return result.groupBy("n_items").agg(F.count(F.lit(1)).alias("patterns"))
 
 
-def pattern_stats(rows: DataFrame) -> DataFrame:
-    """rows (workload, n_items, support) -> rollup over workload and length."""
-    return rows.rollup("workload", "n_items").agg(F.grouping_id().alias("level"), F.count(F.lit(1)).alias("patterns"), F.max("support").alias("max_support"))
+def symmetric_difference(a: DataFrame, b: DataFrame) -> DataFrame:
+    """Sets in one of the two only, with the side they are on."""
+    return pattern_diff(a, b).select("itemset", F.lit("left").alias("side")).unionByName(pattern_diff(b, a).select("itemset", F.lit("right").alias("side")))
 
 
+def pattern_stats(rows: DataFrame, how: str = "rollup") -> DataFrame:
+    """rows (workload, n_items, support) -> counts over workload and length by 'rollup', 'cube', or 'sets'
+    (each of the two alone)."""
+    measures = [F.grouping_id().alias("level"), F.count(F.lit(1)).alias("patterns"), F.max("support").alias("max_support")]
+    if how == "sets":
+        return rows.groupingSets([["workload"], ["n_items"]], "workload", "n_items").agg(*measures)
+    return getattr(rows, how)("workload", "n_items").agg(*measures)
+
+
+def support_ntiles(result: DataFrame, parts: int = 4) -> DataFrame:
+    """Patterns with the part of the support range they are in (1: most frequent); for results, not data."""
+    return result.withColumn("part", F.ntile(parts).over(Window.orderBy(F.desc("support"), "itemset")))
+
+
+def top_per_length(result: DataFrame, k: int) -> DataFrame:
+    """The k most frequent patterns of each length."""
+    w = Window.partitionBy("n_items").orderBy(F.desc("support"), "itemset")
+    return result.withColumn("nth", F.row_number().over(w)).where(F.col("nth") <= k)
+
+
+def as_view(result: MiningResult, name: str) -> None:
+    """Registers the patterns as the temporary view mfi_<name>."""
+    result.to_frame().createOrReplaceTempView(f"mfi_{name}")

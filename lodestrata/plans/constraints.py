@@ -46,3 +46,13 @@ class Exclude(Constraint):
 
     def exclude(self, label):
         return label in self.items
+
+
+@dataclass
+class LongestLevels(Constraint):
+    """Only sets whose length is among the k greatest lengths there can be: at least the longest minus k - 1.
+
+    k = 1 is the longest-only search. The longest known set only grows, so what is dropped stays out.
+    """
+
+    k: int = 1

@@ -11,6 +11,7 @@ import time
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.errors import AnalysisException
 from pyspark.sql import functions as F
 
 from ..model import FREQUENT, RESULT, Known, Node, PassLog, TooManyPatterns
@@ -18,7 +19,8 @@ from ..operators.antichain import Cover, drop_covered, maximal_only, maximal_set
 from ..operators.counting import as_frontier, count_frontier, count_nodes
 from ..operators.encode import Encoded, encode
 from ..operators.frontier import expand, expand_frame, seed_nodes, split_closed
-from .constraints import Constraint
+from ..sources.tables import load_state, save_state
+from .constraints import Constraint, LongestLevels
 
 STATE_NODES = 2_000_000
 
@@ -68,19 +70,25 @@ def mine_maximal(
     constraints: tuple[Constraint, ...] = (),
     longest_only: bool = False,
     state: str = "driver",
-    plan: str = "bitmap",
     collapse: bool = False,
     max_nodes: int = STATE_NODES,
     keep_counts: bool = False,
     run_dir: str | None = None,
+    resume: bool = False,
 ) -> MiningResult:
     """tx: distinct (tid, item) rows.
 
     order: 'dynamic' | 'initial' | 'static'; bounds: stop expanding at the first child proven frequent;
     pass2: 'pairs' (long sets not counted) | 'full'; superset: 'own' | 'known' | 'both' | 'none';
-    state: 'driver' | 'frames'; plan (frames): 'join'. run_dir: blocks are stored there.
+    state: 'driver' | 'frames'. run_dir: blocks are stored there, and frontier and known sets after each pass;
+    with resume, a run over the same run_dir goes on after its last stored pass and reads no raw data.
     """
     spark = tx.sparkSession
+    if longest_only:
+        constraints = (*constraints, LongestLevels(1))
+    saved = last_state(spark, run_dir) if run_dir and resume else None
+    if saved:
+        return _mine(spark, saved[0], PassLog(), order, bounds, False, pass2, superset, exact_support, constraints, max_nodes, keep_counts, run_dir, saved[1:])
     for c in constraints:
         drop = getattr(c, "items", None)
         if drop and type(c).exclude is not Constraint.exclude:
@@ -92,17 +100,35 @@ def mine_maximal(
     try:
         if state == "frames":
             return _mine_frames(spark, data, log, bounds, superset, exact_support, max_nodes)
-        return _mine(spark, data, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, longest_only, max_nodes, keep_counts)
+        return _mine(spark, data, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, max_nodes, keep_counts, run_dir, None)
     finally:
         data.release()
 
 
+def last_state(spark: SparkSession, run_dir: str) -> tuple[Encoded, list[Node], dict, int] | None:
+    """(data, frontier, known sets, pass) of the last pass stored under run_dir."""
+    found, k = None, 2
+    while True:
+        try:
+            found = (*load_state(spark, run_dir, k), k)
+        except AnalysisException:
+            break
+        k += 1
+    if not found:
+        return None
+    frontier, known, about, k = found
+    blocks = spark.read.parquet(f"{run_dir}/blocks")
+    data = Encoded(blocks, blocks, about["labels"], about["supports"], about["n"], about["minsup"])
+    nodes = [Node(tuple(r["head"]), tuple(r["tail"]), r["head_support"]) for r in frontier.collect()]
+    return data, nodes, {tuple(r["itemset"]): Known(r["support"], r["support_lb"], r["proof"], r["found_pass"]) for r in known.collect()}, k
+
+
 def mine_longest(tx: DataFrame, minsup: float | int | str, **options) -> MiningResult:
     """All maximal sets of greatest length."""
     return mine_maximal(tx, minsup, longest_only=True, **options)
 
 
-def _mine(spark, data: Encoded, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, longest_only, max_nodes, keep_counts) -> MiningResult:
+def _mine(spark, data: Encoded, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, max_nodes, keep_counts, run_dir, saved) -> MiningResult:
     labels, minsup = data.labels, data.minsup
     known: dict[tuple[int, ...], Known] = {}
 
@@ -123,6 +149,9 @@ def _mine(spark, data: Encoded, log, order, bounds, root_bounds, pass2, superset
         learn(items, lower if exact else None, lower, "counted" if exact else "bounded", 1)
     kept_counts: list = []
     k = 1
+    if saved:
+        nodes, known, k = saved
+    levels = min((c.k for c in constraints if isinstance(c, LongestLevels)), default=None)
     while nodes:
         k += 1
         began = time.time()
@@ -142,10 +171,10 @@ def _mine(spark, data: Encoded, log, order, bounds, root_bounds, pass2, superset
             learn(items, lower if exact else None, lower, "counted" if exact else "bounded", k)
             children += own
             found, bounded, lost = found + 1, bounded + (not exact), lost + dropped
-        if longest_only and known:
-            top = max(map(len, known))
-            known = {s: v for s, v in known.items() if len(s) == top}
-            children = [n for n in children if len(n.head) + len(n.tail) >= top]
+        if levels and known:
+            least = max(map(len, known)) - levels + 1
+            known = {s: v for s, v in known.items() if len(s) >= least}
+            children = [n for n in children if len(n.head) + len(n.tail) >= least]
         children = [n for n in children if not any(c.prune_node([labels[i] for i in n.long_set]) for c in constraints)]
         best = maximal_sets(known)
         known = {s: known[s] for s in best}
@@ -160,6 +189,9 @@ def _mine(spark, data: Encoded, log, order, bounds, root_bounds, pass2, superset
             infrequent_tails=lost, frequent_found=found, physical_scans=1, frontier_rows=len(children), known_rows=len(known), seconds=time.time() - began,
         )
         nodes = children
+        if run_dir:
+            rows = [([*s], v.support, v.lower, v.proof, v.found_pass) for s, v in known.items()]
+            save_state(run_dir, k, as_frontier(spark, nodes), spark.createDataFrame(rows, FREQUENT), {"labels": labels, "supports": data.supports, "n": data.n, "minsup": minsup})
     passes = k
     if exact_support:
         open_ = [s for s, v in known.items() if v.support is None]

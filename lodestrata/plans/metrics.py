@@ -8,7 +8,8 @@ from collections.abc import Callable
 from dataclasses import dataclass
 from statistics import median
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
+from pyspark.sql import functions as F
 
 from ..model import PASS_LOG
 from .lookahead import MiningResult
@@ -104,6 +105,13 @@ def pass_log_frame(spark: SparkSession, result: MiningResult) -> DataFrame:
 explain_run = pass_log_frame
 
 
+def pass_trends(log: DataFrame) -> DataFrame:
+    """The pass table with nodes so far and the change from the pass before; a table has a row per pass."""
+    w = Window.partitionBy("method").orderBy("pass")
+    so_far = F.sum("nodes_counted").over(w.rowsBetween(Window.unboundedPreceding, 0))
+    return log.select("method", "pass", "nodes_counted", so_far.alias("nodes_so_far"), (F.col("nodes_counted") - F.lag("nodes_counted").over(w)).alias("change"))
+
+
 def spark_cost(spark: SparkSession, f: Callable[[], MiningResult]) -> dict:
     """Jobs, stages and tasks that a run took, from the status tracker."""
     sc = spark.sparkContext

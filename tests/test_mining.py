@@ -179,6 +179,36 @@ def test_constraints(spark):
     assert got(mine_maximal(tx, 5, constraints=(Exclude(["a", "b"]),))) == maximal(brute(["".join(set(s) - set("ab")) for s in sets], 5))
 
 
+def test_longest_levels_and_resume(spark, tmp_path):
+    from lodestrata.plans.constraints import LongestLevels
+
+    sets = random_sets(13)
+    tx, best = frame(spark, sets), maximal(brute(sets, 5))
+    top = max(map(len, best))
+    assert got(mine_maximal(tx, 5, constraints=(LongestLevels(2),))) == {s: n for s, n in best.items() if len(s) >= top - 1}
+    whole = mine_maximal(tx, 5, run_dir=str(tmp_path / "run"))
+    assert got(whole) == best and whole.passes > 2
+    import shutil
+
+    shutil.rmtree(tmp_path / "run" / f"pass={whole.passes}")
+    again = mine_maximal(tx.limit(0), 5, run_dir=str(tmp_path / "run"), resume=True)
+    assert got(again) == best and again.passes == whole.passes and len(again.log.rows) <= 2
+
+
+def test_pattern_frames(spark):
+    rows = spark.createDataFrame([("w", 1, 5, "a"), ("w", 2, 4, "a,b"), ("v", 2, 3, "c,d")], "workload string, n_items bigint, support bigint, itemset string")
+    assert rules.pattern_stats(rows).count() == 6 and rules.pattern_stats(rows, "cube").count() == 8 and rules.pattern_stats(rows, "sets").count() == 4
+    assert [r["part"] for r in rules.support_ntiles(rows, 3).orderBy("part").collect()] == [1, 2, 3]
+    assert rules.top_per_length(rows, 1).count() == 2
+    assert {(r["itemset"], r["side"]) for r in rules.symmetric_difference(rows.limit(2), rows.where("n_items = 2")).collect()} >= {("c,d", "right")}
+    assert rules.longest_length(rows) == 2 and rules.length_histogram(rows).count() == 2
+    r = mine_maximal(frame(spark, TINY), 2)
+    rules.as_view(r, "tiny")
+    assert spark.table("mfi_tiny").count() == 2
+    trend = metrics.pass_trends(metrics.pass_log_frame(spark, r)).orderBy("pass").collect()
+    assert trend[-1]["nodes_so_far"] == r.nodes_counted
+
+
 def test_guard(spark):
     with pytest.raises(TooManyPatterns):
         mine_maximal(frame(spark, random_sets(8)), 3, max_nodes=2)
