@@ -11,10 +11,10 @@ import re
 
 import numpy as np
 
-CHUNK_LIMIT = 900_000  # cached chunks; about 200 bytes each
+CHUNK_LIMIT = 1_200_000  # cached chunks; about 200 bytes each
 MARKS = '.,!?;:*%$&#|()[]{}-_=+/"'
 _TWO_SPACES = re.compile(r"\s\s")
-_ODD = re.compile("[\x02\x1c-\x1f\x85]")
+_ODD = re.compile("[\x02-\x04\x1c-\x1f\x85]")
 _NOT_AFTER_LETTER = re.compile(r"[,.](?=\s)(?<=[\W_][,.])")
 _GLUED = re.compile(r"[,.](?=\s)(?<=[\W_][,.])(?<!\s[,.])")  # a comma or full stop that belongs to a run of marks
 _CHUNKS = re.compile(r" ?\S+|\s+(?!\S)|\s+")
@@ -97,32 +97,36 @@ class ChunkEncoder:
         return [b"".join(map(get, p)) for p in parts]
 
     def _bytes(self, texts: list[str]) -> list[bytes]:
-        plans, bare, spaced = [], {"\n", ",", "."}, set()
+        """Texts without two white spaces in a row are split at single spaces; the rest by the white-space rules.
+
+        Chunks after a space are keyed by what follows it. Leading characters of a key tell what comes instead
+        of the space: \x02 nothing, \x03 a line end, \x04 nothing, at the begin of a text.
+        """
+        plans, bare = [], {",", "."}
         for t in texts:
             if _ODD.search(t):
                 plans.append(None)
             elif _TWO_SPACES.search(t):
-                plans.append(chunks := _CHUNKS.findall(t))
-                bare.update(chunks)
+                plans.append(_CHUNKS.findall(t))
+                bare.update(plans[-1])
             else:
-                if not _NOT_AFTER_LETTER.search(t):  # \x02 marks a chunk that has no space before it
+                if not _NOT_AFTER_LETTER.search(t):
                     t = t.replace(", ", " \x02, ").replace(". ", " \x02. ").replace(".\n", " \x02.\n")
-                plans.append(lines := [x.split(" ") for x in t.split("\n")])
-                for x in lines:
-                    bare.add(x[0])
-                    spaced.update(x[1:])
+                plans.append(("\x04" + t.replace("\n", " \x03")).split(" "))
+        new = set().union(*(p for p in plans if p and p[0][:1] == "\x04")).difference(self.spaced)
+        led = [w for w in new if w[:1] in ("\x02", "\x03", "\x04")]
+        bare.update([w[1:] for w in led])
         self._learn(self.bare, bare, "")
-        self._learn(self.spaced, spaced - {"\x02,", "\x02."}, " ")
-        for mark in (",", "."):
-            self.spaced[f"\x02{mark}"] = self.bare[mark]
-        first, later, end, out = self.bare.__getitem__, self.spaced.__getitem__, self.bare["\n"], []
+        end = self._whole("\n")
+        for w in led:
+            self.spaced[w] = (end if w[0] == "\x03" else b"") + self.bare[w[1:]]
+        self._learn(self.spaced, new.difference(led), " ")
+        first, later, out = self.bare.__getitem__, self.spaced.__getitem__, []
         for t, plan in zip(texts, plans):
             if plan is None:
-                out.append(np.array(self.tokenizer.encode(t, add_special_tokens=False).ids, "<u4").tobytes())
-            elif plan and isinstance(plan[0], str):
-                out.append(b"".join(map(first, plan)))
+                out.append(self._whole(t))
             else:
-                out.append(end.join([first(x[0]) + b"".join(map(later, x[1:])) for x in plan]))
+                out.append(b"".join(map(later if plan and plan[0][:1] == "\x04" else first, plan)))
         return out
 
 
