@@ -10,7 +10,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import ascii_lower, bit_filter, where_maybe
+from .common import ascii_lower, bit_filter, keep, where_maybe
 
 PREFIX_CHARS = 96
 FILTER_BITS = 1 << 23
@@ -57,7 +57,7 @@ def drop_exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str
 def digest(docs: DataFrame) -> DataFrame:
     """One row per document: doc_id, keep_id, group_size, kept, text_sha256."""
     every = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.sha2(ascii_lower(F.col("text")), 256).alias("text_sha256"))
-    found = groups(refine(docs))
+    found = keep(groups(refine(docs)), "equal-groups")  # stored, so that a hot group is split in the join
     size = F.coalesce("group_size", F.lit(1).cast("bigint"))
     keep_id = F.coalesce("keep_id", "doc_id")
     return every.join(found, "text_sha256", "left").select("doc_id", keep_id.alias("keep_id"), size.alias("group_size"), (F.col("doc_id") == keep_id).alias("kept"), "text_sha256")
