@@ -193,14 +193,13 @@ def prune(pairs: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
     return beside(pairs, reps.select("doc_id", "signature"), "signature").mapInArrow(work, "a bigint, b bigint")
 
 
-def verify(pairs: DataFrame, docs: DataFrame, percent: int, n_pairs: int) -> DataFrame:
-    """Links (a, b) among the pairs, decided on the full sets, which are made again for these documents only.
+def full_sets(wanted: DataFrame, docs: DataFrame, n: int) -> DataFrame:
+    """(doc_id, members): the full sets of the wanted documents, made again from their texts.
 
-    A bitmap (about 16 bits a document, at most 32 MB) lets few other documents through; the join drops them.
+    A bitmap (about 16 bits a document, at most 32 MB) lets few other documents through; a join drops them.
     """
-    wanted = pairs.select(F.explode(F.array("a", "b")).alias("doc_id"))
     maybe = texts(docs).withColumn("slot", F.xxhash64("doc_id"))
-    bits = min(1 << 28, max(1 << 20, 1 << (32 * n_pairs).bit_length()))
+    bits = min(1 << 28, max(1 << 20, 1 << (16 * n).bit_length()))
     packed = docs.sparkSession.sparkContext.broadcast(bit_filter(wanted, "doc_id", bits))
 
     def sets(batches):
@@ -212,6 +211,12 @@ def verify(pairs: DataFrame, docs: DataFrame, percent: int, n_pairs: int) -> Dat
             for lo, hi in slices(offsets):
                 yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], pa.array([s.tobytes() for s in shingle_sets(offsets, data, lo, hi)], pa.binary())], ["doc_id", "members"])
 
+    return maybe.mapInArrow(sets, "doc_id bigint, members binary")
+
+
+def verify(pairs: DataFrame, docs: DataFrame, percent: int, n_pairs: int) -> DataFrame:
+    """Links (a, b) among the pairs, decided on the full sets."""
+
     def compare(batches):
         for batch in batches:
             good = []
@@ -222,7 +227,7 @@ def verify(pairs: DataFrame, docs: DataFrame, percent: int, n_pairs: int) -> Dat
             good = pa.array(good, pa.bool_())
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(good), batch.column(1).filter(good)], ["a", "b"])
 
-    full = maybe.mapInArrow(sets, "doc_id bigint, members binary")
+    full = full_sets(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")), docs, 2 * n_pairs)
     return beside(pairs, full, "members").mapInArrow(compare, "a bigint, b bigint")
 
 
@@ -231,19 +236,50 @@ def linked(candidates: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
     return keep(verify(stored, docs, percent, seen["n"]), "near-links")
 
 
-def compare_blocks(members: DataFrame, reps: DataFrame, percent: int) -> DataFrame:
-    """Pairs of one bucket and different roots that survive the test, compared in blocks of about BLOCK rows.
+def link_in_block(ids: np.ndarray, root: np.ndarray, sig: np.ndarray, sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, percent: int) -> list[tuple[int, int]]:
+    """Links between members of different roots, `left` ones against `right` ones; at most one per two roots.
+
+    Signatures rule most pairs out; the rest are decided on the full sets, coded as small numbers so that a
+    set is compared with many at once. Roots that a link joins are one from then on.
+    """
+    _, code = np.unique(np.concatenate(sets), return_inverse=True) if len(sets) else (None, np.zeros(0, int))
+    sizes = np.array([len(s) for s in sets])
+    begin = np.cumsum(sizes) - sizes
+    marked, root, out = np.zeros(int(code.max(initial=-1)) + 1, bool), root.copy(), []
+    for k in np.flatnonzero(left).tolist():
+        rest = np.flatnonzero(right & (root != root[k]) & ((np.arange(len(ids)) > k) | ~left))
+        if not len(rest):
+            continue
+        rest = rest[survivors(np.broadcast_to(sig[k], (len(rest), SIZE)), sig[rest], percent)]
+        if not len(rest):
+            continue
+        own = code[begin[k] : begin[k] + sizes[k]]
+        marked[own] = True
+        n = sizes[rest]
+        at = np.repeat(begin[rest] - np.cumsum(n) + n, n) + np.arange(int(n.sum()))
+        both = np.add.reduceat(marked[code[at]].astype(np.int64), np.cumsum(n) - n)
+        marked[own] = False
+        for j in rest[100 * both >= percent * (sizes[k] + n - both)].tolist():
+            if root[j] != root[k]:
+                out.append((int(min(ids[k], ids[j])), int(max(ids[k], ids[j]))))
+                root[root == root[j]] = root[k]
+    return out
+
+
+def compare_blocks(members: DataFrame, reps: DataFrame, docs: DataFrame, percent: int, n_rows: int) -> DataFrame:
+    """Links (a, b) between members of one bucket and different roots, compared in blocks of about BLOCK rows.
 
     members (bucket, doc_id, root, n). A bucket of more rows is dealt into g parts; every two parts meet in
-    a task of their own, so memory stays bounded and no pair is left out.
+    a group of their own, so memory stays bounded and no pair is left out.
     """
     g = F.ceil(F.col("n") / BLOCK).cast("int")
     own = F.pmod(F.xxhash64("doc_id"), g).cast("int")
-    other = F.explode(F.sequence(F.lit(0), g - 1))
-    dealt = members.select("bucket", "doc_id", "root", own.alias("own"), other.alias("other")).select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "root")
-    dealt = dealt.join(reps.select("doc_id", "signature"), "doc_id").select("bucket", "i", "j", "own", "doc_id", "root", "signature")
+    full = full_sets(members.select("doc_id"), docs, n_rows)
+    carried = members.join(reps.select("doc_id", "signature"), "doc_id").join(full, "doc_id")
+    dealt = carried.select("bucket", "doc_id", "root", "signature", "members", own.alias("own"), F.explode(F.sequence(F.lit(0), g - 1)).alias("other"))
+    dealt = dealt.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "root", "signature", "members")
     n = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    dealt = dealt.repartition(n, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j")
+    dealt = dealt.repartition(n, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "doc_id")
 
     def group(rows):
         key, parts = None, []
@@ -266,21 +302,12 @@ def compare_blocks(members: DataFrame, reps: DataFrame, percent: int) -> DataFra
 
     def work(batches):
         for (_, i, j), parts in group(batches):
-            part = np.concatenate([p.column(3).to_numpy() for p in parts])
-            ids = np.concatenate([p.column(4).to_numpy() for p in parts])
-            root = np.concatenate([p.column(5).to_numpy() for p in parts])
+            part, ids, root = (np.concatenate([p.column(k).to_numpy() for p in parts]) for k in (3, 4, 5))
             sig = np.frombuffer(b"".join(x for p in parts for x in p.column(6).to_pylist()), "<u4").reshape(-1, SIZE)
-            left, right = [], []
-            for k in range(len(ids)):
-                if i != j and part[k] != i:
-                    continue
-                rest = np.flatnonzero((part == j) & (root != root[k]) & ((ids > ids[k]) if i == j else True))
-                alive = rest[survivors(np.broadcast_to(sig[k], (len(rest), SIZE)), sig[rest], percent)] if len(rest) else rest
-                left.append(np.full(len(alive), ids[k]))
-                right.append(ids[alive])
-            if left:
-                a, b = np.concatenate(left), np.concatenate(right)
-                yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64())], ["a", "b"])
+            sets = [np.frombuffer(x, np.uint64) for p in parts for x in p.column(7).to_pylist()]
+            links = link_in_block(ids, root, sig, sets, part == i, part == j, percent)
+            if links:
+                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*links)], ["a", "b"])
 
     return dealt.mapInArrow(work, "a bigint, b bigint").distinct()
 
@@ -303,18 +330,20 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
     for step in range(star_rounds + 1):
         # members other than the pivots so far, in buckets where they lie in more than one component
         rooted = rest.join(roots.select(F.col("member").alias("doc_id"), "root"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("root", "doc_id").alias("root"))
-        open_ = rooted.groupBy("bucket").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n")).where("r0 <> r1")
-        rest, seen = keep_counted(rooted.join(open_.select("bucket", "pivot", "n"), "bucket"), "open-buckets", rows=F.count(F.lit(1)), others=F.sum(F.col("n") - 1))
+        alike = [F.sum(F.xxhash64("doc_id", F.lit(seed)).cast("decimal(38,0)")).alias(f"h{seed}") for seed in (1, 2)]
+        open_ = rooted.groupBy("bucket").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n"), *alike).where("r0 <> r1")
+        # buckets with the same members, as copies have in most bands, are compared once
+        open_ = open_.groupBy("n", "h1", "h2").agg(F.min(F.struct("bucket", "pivot")).alias("b")).select("b.bucket", "b.pivot", "n")
+        rest, seen = keep_counted(rooted.join(open_, "bucket"), "open-buckets", rows=F.count(F.lit(1)), others=F.sum(F.col("n") - 1))
         if not seen["rows"]:
             break
         last = step == star_rounds or seen["others"] <= BLOCK * seen["rows"]
         if last:
-            pairs = compare_blocks(rest.select("bucket", "doc_id", "root", "n"), reps, percent)
+            more = keep(compare_blocks(rest.select("bucket", "doc_id", "root", "n"), reps, docs, percent, seen["rows"]), "near-links")
         else:
             heads = rest.where("doc_id = pivot").select("bucket", F.col("root").alias("head_root")).distinct()
             pairs = rest.where("doc_id <> pivot").join(heads, "bucket").where("root <> head_root").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
-            pairs = prune(pairs, reps, percent)
-        more = linked(pairs, docs, percent)
+            more = linked(prune(pairs, reps, percent), docs, percent)
         links = links.unionByName(more)
         roots = components(links)
         release(spark)
