@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..operators import itemize as I
-from ..operators.prepare import bin_width, drop_common_items
+from ..operators.prepare import drop_common_items
 from ..sources.tables import load_table
 
 
@@ -123,5 +123,3 @@ WORKLOADS = {
         planted(8),
     )
 }
-
-QUANTITY_BIN = bin_width(F.col("l_quantity"), 10)

@@ -112,3 +112,13 @@ def test_entry(spark):
 
     assert E.entry(spark).count() == 19
     assert set(E.oracle_sql()) <= set(E.queries())
+
+
+def test_registry_needs_no_session():
+    import subprocess
+    import sys
+    from pathlib import Path
+
+    root = Path(__file__).resolve().parents[1]
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()) >= len(e.oracle_sql()) > 50)"], cwd=root, capture_output=True, text=True)
+    assert done.stdout.strip() == "True", done.stderr[-500:]
