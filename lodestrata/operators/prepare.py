@@ -28,7 +28,16 @@ def pair_supports(tx: DataFrame, minsup: float | int = 1) -> DataFrame:
 
 
 def drop_common_items(tx: DataFrame, max_support: float = 0.8) -> DataFrame:
-    """Removes items in at least this share of all transactions."""
+    """Removes items in at least this share of all transactions; tx is (tid, item) rows or sets in `items`.
+
+    Sets are filtered in place: there are at most average width / share such items, so the list is short.
+    """
+    if "items" in tx.columns:
+        once = tx.select(F.array_distinct("items").alias("items"))
+        counts = once.select(F.explode("items").alias("item")).groupBy("item").agg(F.count(F.lit(1)).alias("support"))
+        limit = absolute_minsup(max_support, once.where(F.size("items") > 0).count())
+        often = [r["item"] for r in counts.where(F.col("support") >= limit).collect()]
+        return tx.withColumn("items", F.array_except("items", F.array(*map(F.lit, often)).cast("array<string>")))
     limit = absolute_minsup(max_support, n_transactions(tx))
     common = item_supports(tx).where(F.col("support") >= limit).select("item")  # at most avg width / share items
     return tx.join(F.broadcast(common), "item", "left_anti")

@@ -45,9 +45,7 @@ def _census_sql() -> str:
 
 
 def _census_star(spark: SparkSession, d: str) -> DataFrame:
-    # ids first, then items: in one select the id would be one per item
-    sets = _census(spark, d).withColumn("tid", F.monotonically_increasing_id()).select("tid", "items")
-    return drop_common_items(sets.select("tid", F.explode("items").alias("item")), 0.8)
+    return drop_common_items(_census(spark, d), 0.8)
 
 
 _TRAITS = {

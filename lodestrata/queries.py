@@ -149,7 +149,7 @@ _add(
 )
 ORACLE_SQL["table1_shapes"] = "WITH " + ", ".join(f"t_{n} AS MATERIALIZED (SELECT tid, item FROM ({_sql(n)}) WHERE item <> '')" for n in _SHAPES) + " " + ORACLE_SQL["table1_shapes"]
 
-_add("drop_common_census", lambda s, d: prepare.item_supports(WORKLOADS["census_star"].frame(s, d)), f"SELECT item, count(*) AS support FROM ({_sql('census_star')}) GROUP BY item")
+_add("drop_common_census", lambda s, d: prepare.item_supports(WORKLOADS["census_star"].frame(s, d).select(F.explode("items").alias("item"))), f"SELECT item, count(*) AS support FROM ({_sql('census_star')}) GROUP BY item")
 _add(
     "discretize_lineitem",
     lambda s, d: load_table(s, d, "lineitem").groupBy(prepare.bin_width(F.col("l_quantity"), 10).alias("width_bin"), prepare.bin_edges(F.col("l_discount"), [0.02, 0.05, 0.08]).cast("bigint").alias("edge_bin")).agg(F.count(F.lit(1)).alias("n")),

@@ -259,6 +259,8 @@ def test_measures(spark):
 def test_prepare(spark):
     tx = frame(spark, ["ab", "ab", "ab", "abc", "ad"])
     assert sorted(r[0] for r in prepare.drop_common_items(tx, 0.8).select("item").distinct().collect()) == ["c", "d"]
+    sets = tx.groupBy("tid").agg(F.collect_set("item").alias("items"))
+    assert {x for r in prepare.drop_common_items(sets, 0.8).collect() for x in r["items"]} == {"c", "d"}
     assert tuple(prepare.describe_transactions(tx).first()) == (5, 2.2, 3, 4)
     assert prepare.filter_transactions(tx, ["a", "c"]).select("tid").distinct().count() == 1
     df = spark.createDataFrame([(k, 1, k % 3, float(k)) for k in range(100)], "id int, one int, three int, x double")
