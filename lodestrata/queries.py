@@ -183,7 +183,14 @@ def _segments(s, d):
     return mine_per_group(rows.select("c_mktsegment", F.col("o_custkey").alias("tid"), F.col("p_brand").alias("item")).distinct(), "c_mktsegment", 0.7)
 
 
-_add("per_segment_cust_brand_70", _segments)
+def _segment_sql(segment: str) -> str:
+    t = f"SELECT DISTINCT o_custkey AS tid, p_brand AS item FROM orders JOIN customer ON o_custkey = c_custkey JOIN lineitem ON l_orderkey = o_orderkey JOIN part ON l_partkey = p_partkey WHERE c_mktsegment = '{segment}'"
+    return f"SELECT '{segment}' AS c_mktsegment, * FROM ({oracle.patterns(t, '0.7')})"
+
+
+#: fixed values: the market segments of the tables
+_SEGMENTS = ("AUTOMOBILE", "BUILDING", "FURNITURE", "HOUSEHOLD", "MACHINERY")
+_add("per_segment_cust_brand_70", _segments, " UNION ALL ".join(map(_segment_sql, _SEGMENTS)))
 
 
 def _stats(s, d):
