@@ -45,7 +45,7 @@ def groups(hashed: DataFrame) -> DataFrame:
 def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """(doc_id, keep_id, group_size) of every document in a group of equals; other documents are alone."""
     hashed = refine(docs, id_col, text_col)
-    return hashed.join(groups(hashed), "text_sha256").select("doc_id", "keep_id", "group_size", "text_sha256")
+    return hashed.join(keep(groups(hashed), "equal-groups"), "text_sha256").select("doc_id", "keep_id", "group_size", "text_sha256")
 
 
 def drop_exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
