@@ -131,7 +131,7 @@ def suspects(docs: list[tuple[int, list[str]]]) -> set[str]:
     return {w for w, (c, t) in counts.items() if t >= MIN_DOCS and t / n[1] >= MIN_RATIO * (c + 0.25) / n[0]}
 
 
-def fit_field(docs: list[tuple[int, list[str]]], rounds: int = 45, rate: float = 0.3, ridge: float = 2e-6) -> Field:
+def fit_field(docs: list[tuple[int, list[str]]], rounds: int = 22, rate: float = 0.45, ridge: float = 2e-6) -> Field:
     """docs: (label, words). Chains are cut into stretches of CHUNK tokens for training only."""
     toxic = sum(label for label, _ in docs)
     prior = (toxic + 0.5) / (len(docs) + 1)
