@@ -24,6 +24,8 @@ from .trees import FlatTrees, forest, to_sql
 
 #: a candidate: at least 16 characters of a key's alphabet with a digit among them
 TOKEN = r"(?<![A-Za-z0-9+/_=.-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{16,}(?![A-Za-z0-9+/_=-])"
+#: from the end of the match before: the gap, as short as it gets, and the next candidate
+NEXT = rf"\G((?s:.*?))({TOKEN})"
 #: cheap and necessary: of 16 characters or more with a digit, one side of the digit has at least 8
 MAY_HAVE = r"[0-9][A-Za-z0-9+/_=-]{8}|[A-Za-z0-9+/_=-]{8}[0-9]"
 #: fixed values: words that announce a secret
@@ -101,13 +103,22 @@ def fit(spark: SparkSession, findings: list[tuple[str, str, str, int]] | None =
 
 
 def candidates(docs: DataFrame) -> DataFrame:
-    """(doc_id, nth, candidate, before, after): nth counts the candidates of a text."""
-    found = texts(docs).where(F.col("text").rlike(MAY_HAVE)).withColumn("found", F.expr(f"regexp_extract_all(text, r\"((?s:.{{0,24}}))({TOKEN})(?=((?s:.{{0,4}})))\", 0)").cast("array<string>"))
-    rows = found.where(F.size("found") > 0).select("doc_id", "text", F.posexplode("found").alias("nth", "whole"))
-    rows = rows.withColumn("candidate", F.regexp_extract("whole", f"({TOKEN})$", 1))
-    # the text after the candidate: what follows the nth occurrence of the match
-    rows = rows.withColumn("after", F.expr("substring(text, locate(whole, text) + length(whole), 4)"))
-    return rows.select("doc_id", "nth", "candidate", F.expr("substring(whole, 1, length(whole) - length(candidate))").alias("before"), "after")
+    """(doc_id, nth, candidate, before, after): nth counts the candidates of a text; before and after are the 24 and 4 characters around it.
+
+    Matches follow each other without gaps, each from the end of the one before to the end of the next token,
+    so close tokens do not swallow each other. A match has at least 16 characters: two matches and the gap hold the 24.
+    """
+    found = texts(docs).where(F.col("text").rlike(MAY_HAVE))
+    for name, group in (("gap", 1), ("token", 2)):
+        found = found.withColumn(f"{name}s", F.expr(f"regexp_extract_all(text, r\"{NEXT}\", {group})"))
+    # what follows the last token
+    found = found.where(F.size("tokens") > 0).withColumn("rest", F.expr("substring(text, 1 + aggregate(gaps, 0, (n, x) -> n + length(x)) + aggregate(tokens, 0, (n, x) -> n + length(x)), 4)"))
+    whole = "coalesce(right(get(gaps, i - {0}), 24), ''), coalesce(right(get(tokens, i - {0}), 24), '')"
+    rows = f"""transform(tokens, (x, i) -> struct(x as candidate,
+        right(concat({whole.format(2)}, {whole.format(1)}, right(gaps[i], 24)), 24) as before,
+        left(concat(coalesce(left(get(gaps, i + 1), 4), rest), coalesce(left(get(tokens, i + 1), 4), '')), 4) as after))"""
+    rows = found.select("doc_id", F.posexplode(F.expr(rows)).alias("nth", "row"))
+    return rows.select("doc_id", "nth", "row.candidate", "row.before", "row.after")
 
 
 def scan(docs: DataFrame, model: FlatTrees | None = None, threshold: float = 0.5) -> DataFrame:
