@@ -6,6 +6,9 @@ from public token shapes (true) and from look-alikes such as ids, digests of fil
 long words (false). Features are length, character transitions, shares of character kinds, how often its
 two-letter steps are those of the dictionary words, path marks, and the words just before it.
 
+Keys with dots in them are found in parts of 16 characters or more. Of name=value the value is the candidate
+(and the name, if long enough with a digit); a run whose parts are too short stays one candidate.
+
 Null and empty texts have no findings. The same candidate twice in a text gives two rows (by position).
 Rows of equal doc_id are scanned one by one. Empty tables give empty results.
 """
@@ -22,10 +25,14 @@ from pyspark.sql import functions as F
 from .common import texts
 from .trees import FlatTrees, forest, to_sql
 
+_ANY, _NAME = "[A-Za-z0-9+/_=-]", "[A-Za-z0-9+/_-]"
 #: a candidate: at least 16 characters of a key's alphabet with a digit among them
-TOKEN = r"(?<![A-Za-z0-9+/_=.-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{16,}(?![A-Za-z0-9+/_=-])"
-#: from the end of the match before: the gap, as short as it gets, and the next candidate
-NEXT = rf"\G((?s:.*?))({TOKEN})"
+TOKEN = rf"(?=[A-Za-z+/_=-]*[0-9]){_ANY}{{16,}}+"
+#: what stands before an assignment, if long enough itself
+LEFT = rf"(?=[A-Za-z+/_-]*[0-9]){_NAME}{{16,}}+(?==+{_NAME})"
+#: from the end of the match before: the gap, as short as it gets, and the next candidate. Runs of the alphabet are
+#: split at up to eight '=' with something after them, where the rest is a candidate; what is before may be one as well
+NEXT = rf"\G((?:=++(?={_NAME})|(?s:.*?)(?<!{_ANY})(?=[A-Za-z+/_=-]*[0-9])(?={_ANY}{{16}}))(?:(?!{LEFT}){_NAME}*+=++(?={_NAME})){{0,8}})({LEFT}|{TOKEN})"
 #: cheap and necessary: of 16 characters or more with a digit, one side of the digit has at least 8
 MAY_HAVE = r"[0-9][A-Za-z0-9+/_=-]{8}|[A-Za-z0-9+/_=-]{8}[0-9]"
 #: fixed values: words that announce a secret
@@ -71,6 +78,7 @@ def labelled_findings(seed: int = 5, n: int = 1500) -> list[tuple[str, str, str,
         value = rng.choice((
             lambda: pick(hexes, rng.choice((32, 40, 64))), lambda: pick(hexes.upper(), 40), lambda: "AKIA" + pick(string.ascii_uppercase + string.digits, 16),
             lambda: "ghp_" + pick(string.ascii_letters + string.digits, 36), lambda: "sk_live_" + pick(string.ascii_letters + string.digits, 24), lambda: pick(base64, rng.randint(24, 48)),
+            lambda: f"SG.{pick(string.ascii_letters + string.digits, 22)}.{pick(string.ascii_letters + string.digits, 43)}",
         ))()
         out.append((f"{word()} {name}{mark}{quote}", value, f"{quote} {word()}", 1))
         kind = rng.randrange(8)
@@ -78,8 +86,8 @@ def labelled_findings(seed: int = 5, n: int = 1500) -> list[tuple[str, str, str,
             row = (f"{word()} {word()} ", pick(string.digits, rng.choice((16, 19, 20))), f" {word()}")
         elif kind == 1:  # digests of files, commits
             row = (f"{rng.choice(('commit', 'sha256', 'md5', 'checksum', 'etag'))} ", pick(hexes, rng.choice((32, 40, 64))), " ")
-        elif kind == 2:  # paths
-            row = (f"{word()} ", "/".join([word(), word() + pick(string.digits, 2), word(), word()]), " ")
+        elif kind == 2:  # paths, files named by digest
+            row = (f"{word()} ", rng.choice(("/".join([word(), word() + pick(string.digits, 2), word(), word()]), f"{word()}.{pick(hexes, 20)}.js")), " ")
         elif kind == 3:  # names with numbers
             row = (f"{word()} ", "-".join([word(), word(), pick(string.digits, 2), word()]), f" {word()}")
         elif kind == 4:  # sample values
@@ -96,9 +104,14 @@ def labelled_findings(seed: int = 5, n: int = 1500) -> list[tuple[str, str, str,
 
 
 def fit(spark: SparkSession, findings: list[tuple[str, str, str, int]] | None = None) -> FlatTrees:
-    """The forest over at most a few thousand labelled findings; the same SQL makes their features."""
-    rows = spark.createDataFrame(findings or labelled_findings(), "before string, candidate string, after string, label int")
-    got = rows.selectExpr("label", *(f"{sql} as {name}" for name, sql in feature_columns().items())).collect()
+    """The forest over at most a few thousand labelled findings, as candidates() cuts them; the same SQL makes their features.
+
+    What is cut from a finding, also in parts, has its label; what is no candidate in its text can't be scanned and is left out.
+    """
+    findings = labelled_findings() if findings is None else findings
+    docs = spark.createDataFrame([(k, before + value + after) for k, (before, value, after, _) in enumerate(findings)], "doc_id bigint, text string")
+    got = candidates(docs).selectExpr("doc_id", "nth", "candidate", *(f"{sql} as {name}" for name, sql in feature_columns().items())).orderBy("doc_id", "nth").collect()
+    got = [{**r.asDict(), "label": findings[r["doc_id"]][3]} for r in got if r["candidate"] in findings[r["doc_id"]][1]]
     return forest(np.array([[r[name] for name in NAMES] for r in got], float), np.array([r["label"] for r in got], float))
 
 
