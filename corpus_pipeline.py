@@ -12,6 +12,10 @@ from lodestrata.llm import decontamination, exact_dedup, near_dedup, packing, to
 from lodestrata.llm.common import shared_path
 
 
+#: texts this similar are near copies for the stage; op4_near_dedup has its own, higher bound
+STAGE_PERCENT = 80
+
+
 def toxicity_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     return toxicity.drop_toxic(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
 
@@ -21,7 +25,7 @@ def exact_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 
 
 def near_dedup_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    return near_dedup.drop_near_duplicates(docs)
+    return near_dedup.drop_near_duplicates(docs, percent=STAGE_PERCENT)
 
 
 def decontamination_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

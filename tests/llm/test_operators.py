@@ -531,6 +531,18 @@ def test_pipeline(spark, sf_dir, tmp_path):
     assert near_dedup.PERCENT >= 80
 
 
+def test_pipeline_links_from_080(spark, sf_dir):
+    import corpus_pipeline as C
+
+    words = [f"w{k}" for k in range(104)]
+    texts = [(k, " ".join(words[:cut] + ["changed"] * (cut < 104) + words[cut + 1 :])) for k, cut in ((1, 104), (2, 50))]
+    texts += [(3, " ".join(words[:20] + ["a"] + words[21:70] + ["b"] + words[71:])), (4, "other words than these in it")]
+    a, b, c = (shingles(t) for _, t in texts[:3])
+    assert len(a & b) / len(a | b) > 0.85 and 0.8 <= len(a & c) / len(a | c) < 0.85
+    for pair, left in (((0, 1), [1]), ((0, 2), [1]), ((0, 3), [1, 4])):
+        assert sorted(r["doc_id"] for r in C.near_dedup_stage(spark, frame(spark, [texts[k] for k in pair]), sf_dir).collect()) == left
+
+
 @pytest.mark.parametrize("name", ["op1_exact_dedup", "op6_warc_roundtrip"])
 def test_registered_sql(spark, sf_dir, name):
     import duckdb
