@@ -2,7 +2,7 @@
 
 Statistics are of the whole text only (never lang, source or id); empty and null texts have statistics of
 zeros and get a score like any other. The model is fitted on at most 2 * SAMPLE labelled documents outside
-the held-out fold. Without labels of both classes every score is the prior. Empty tables: empty results.
+the held-out fold, weighted to the shares of the classes among all of them. Without labels of both classes every score is the prior. Empty tables: empty results.
 """
 
 from __future__ import annotations
@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import slices, texts, utf8_parts
-from .labelled import held_out, sampled_texts
+from .labelled import class_counts, class_weights, held_out, sampled_texts
 from .near_dedup import word_hashes
 from .trees import FlatTrees, boost
 
@@ -112,7 +112,8 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "quality", bound: int =
 
     rows = chosen.select("doc_id", "text", "label").mapInArrow(work, "doc_id bigint, label int, x binary").toPandas().sort_values("doc_id")
     x = np.frombuffer(b"".join(map(bytes, rows["x"])), float).reshape(-1, COLUMNS) if len(rows) else np.zeros((0, COLUMNS))
-    return boost(x, rows["label"].to_numpy(float), **options)
+    y = rows["label"].to_numpy(float)
+    return boost(x, y, weight=class_weights(y, class_counts(labels, label)), **options)
 
 
 def score(docs: DataFrame, model: FlatTrees) -> DataFrame:

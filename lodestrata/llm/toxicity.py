@@ -5,7 +5,7 @@ of the sample and its share among toxic documents is far above its share among c
 toxic if it is a suspect word in a toxic document. The field has two states, features of the word itself
 (hashed word, beginnings, ending) and transitions; it is fitted by its exact gradient from forward-backward
 passes. The document score is a logistic function of the expected number of toxic tokens and the largest
-marginal, fitted on document labels. At most 2 * SAMPLE labelled documents outside the held-out fold and
+marginal, fitted on document labels weighted to the shares of the classes among all of them. At most 2 * SAMPLE labelled documents outside the held-out fold and
 TOKENS of their tokens are used. Scores use every token of the whole text.
 
 Null and empty texts have no tokens and get the score of a text without toxic tokens. Without labels of
@@ -23,7 +23,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .common import slices, texts, utf8_parts
-from .labelled import held_out, sampled_texts
+from .labelled import class_counts, class_weights, held_out, sampled_texts
 
 SAMPLE, TOKENS, THRESHOLD = 3000, 1 << 20, 0.5
 BUCKETS, MIN_DOCS, MIN_RATIO = 1 << 17, 3, 12.0
@@ -131,9 +131,10 @@ def suspects(docs: list[tuple[int, list[str]]]) -> set[str]:
     return {w for w, (c, t) in counts.items() if t >= MIN_DOCS and t / n[1] >= MIN_RATIO * (c + 0.25) / n[0]}
 
 
-def fit_field(docs: list[tuple[int, list[str]]], rounds: int = 22, rate: float = 0.45, ridge: float = 2e-6) -> Field:
-    """docs: (label, words). Chains are cut into stretches of CHUNK tokens for training only."""
-    toxic = sum(label for label, _ in docs)
+def fit_field(docs: list[tuple[int, list[str]]], rounds: int = 22, rate: float = 0.45, ridge: float = 2e-6, counts: tuple[int, int] | None = None) -> Field:
+    """docs: (label, words); counts: how many labelled documents of each class they stand for. Chains are cut into stretches of CHUNK tokens for training only."""
+    labels = np.array([label for label, _ in docs], float)
+    toxic, weight = labels.sum(), class_weights(labels, counts)
     prior = (toxic + 0.5) / (len(docs) + 1)
     flat = Field(np.zeros(BUCKETS), np.zeros((2, 2)), np.array([0.0, -8.0]), np.array([np.log(prior / (1 - prior)), 0.0, 0.0]))
     if not 0 < toxic < len(docs):
@@ -187,7 +188,7 @@ def fit_field(docs: list[tuple[int, list[str]]], rounds: int = 22, rate: float =
         p = field.marginals(field.emissions(words), first)
         expected.append(p.sum())
         largest.append(p.max() if len(p) else 0.0)
-    field.link = _logistic(np.column_stack([np.ones(len(docs)), np.log1p(expected), largest]), np.array([label for label, _ in docs], float))
+    field.link = _logistic(np.column_stack([np.ones(len(docs)), np.log1p(expected), largest]), labels, weight)
     return field
 
 
@@ -218,12 +219,12 @@ def _lockstep(e: np.ndarray, live: np.ndarray, moves: np.ndarray, start: np.ndar
     return p, pair
 
 
-def _logistic(x: np.ndarray, y: np.ndarray, ridge: float = 0.05) -> np.ndarray:
+def _logistic(x: np.ndarray, y: np.ndarray, weight: np.ndarray, ridge: float = 0.05) -> np.ndarray:
     beta = np.zeros(x.shape[1])
     for _ in range(50):
         p = 1 / (1 + np.exp(-np.clip(x @ beta, -30, 30)))
-        grad = x.T @ (p - y) + ridge * beta
-        hess = (x * (p * (1 - p))[:, None]).T @ x + ridge * np.eye(len(beta))
+        grad = x.T @ (weight * (p - y)) + ridge * beta
+        hess = (x * (weight * p * (1 - p))[:, None]).T @ x + ridge * np.eye(len(beta))
         beta -= np.linalg.solve(hess, grad)
     return beta
 
@@ -236,7 +237,7 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", bound: int = S
             yield pa.RecordBatch.from_arrays([b.column(0), b.column(2), pa.array([" ".join(words_of(t)) for t in b.column(1).to_pylist()], pa.string())], ["doc_id", "label", "words"])
 
     got = rows.select("doc_id", "text", "label").mapInArrow(tokens, "doc_id bigint, label int, words string")
-    return fit_field(_bounded(got))
+    return fit_field(_bounded(got), counts=class_counts(labels, label))
 
 
 def _bounded(rows: DataFrame) -> list[tuple[int, list[str]]]:

@@ -95,9 +95,10 @@ class _Grower:
         return FlatTrees(np.array(t[0], np.int64), np.array(t[1], float), np.array(t[2], np.int64), np.array(t[3], np.int64), np.array(t[4], float) * scale, np.array(roots, np.int64), self.depth, base)
 
 
-def boost(x: np.ndarray, y: np.ndarray, rounds: int = 60, depth: int = 4, rate: float = 0.15, least: float = 1.0, ridge: float = 1.0) -> FlatTrees:
-    """Gradient boosting of the logistic loss; sums() are log-odds. Without both classes: the prior alone."""
-    prior = (y.sum() + 0.5) / (len(y) + 1)
+def boost(x: np.ndarray, y: np.ndarray, rounds: int = 60, depth: int = 4, rate: float = 0.15, least: float = 1.0, ridge: float = 1.0, weight: np.ndarray | None = None) -> FlatTrees:
+    """Gradient boosting of the (weighted) logistic loss; sums() are log-odds. Without both classes: the prior alone."""
+    weight = np.ones(len(y)) if weight is None else weight
+    prior = ((weight * y).sum() + 0.5) / (weight.sum() + 1)
     base = float(np.log(prior / (1 - prior)))
     edges = bin_edges(x)
     grower, roots, margin = _Grower(_digitize(x, edges), edges, depth, least, ridge), [], np.full(len(y), base)
@@ -106,7 +107,7 @@ def boost(x: np.ndarray, y: np.ndarray, rounds: int = 60, depth: int = 4, rate:
         for _ in range(rounds):
             p = 1 / (1 + np.exp(-margin))
             first = len(grower.rows)
-            roots.append(grower.grow(everyone, p - y, p * (1 - p)))
+            roots.append(grower.grow(everyone, weight * (p - y), weight * p * (1 - p)))
             tree = grower.flat([roots[-1]], 0.0, rate)
             margin += tree.sums(x)
             assert first == roots[-1]

@@ -419,6 +419,32 @@ def test_classifiers(spark, texts_):
     assert [(s["start"], s["end"]) for s in row[1]["spans"]] == [(5, 10)] and row[1]["score"] > row[2]["score"] and row[3]["score"] == pytest.approx(row[2]["score"], abs=0.05)
 
 
+def test_bounded_classes_keep_their_shares(spark):
+    """A sample of as many rows of each class gives scores with the prior of all labels."""
+    from lodestrata.llm import labelled as L
+    from lodestrata.llm import quality, toxicity
+    from lodestrata.llm.trees import boost
+
+    rng = np.random.default_rng(4)
+    y = (np.arange(4000) % 10 == 0).astype(float)
+    x = np.column_stack([rng.normal(size=4000), rng.normal(size=4000) + y])
+    some = np.concatenate([np.flatnonzero(y == 0)[:400], np.flatnonzero(y == 1)[:400]])
+    weight = L.class_weights(y[some], (3600, 400))
+    assert weight.mean() == pytest.approx(1) and (L.class_weights(y, (3600, 400)) == 1).all()
+    chance = lambda m: (1 / (1 + np.exp(-m.sums(x)))).mean()
+    assert abs(chance(boost(x[some], y[some], weight=weight)) - 0.1) < 0.03 < abs(chance(boost(x[some], y[some])) - 0.1)
+    # shares carry over from the labels to the scores of texts that say nothing
+    docs = [(k, "same words here" if k % 3 else "same idiot here") for k in range(400)]
+    labels = spark.createDataFrame([(k, int(k % 20 == 0)) for k, _ in docs], "doc_id bigint, toxic int")
+    assert sum(L.class_counts(labels, "toxic")) == sum(zlib.crc32(str(k).encode()) % 5 != 0 for k, _ in docs)
+    n0, n1 = L.class_counts(labels, "toxic")
+    model = quality.fit(frame(spark, docs), labels, label="toxic", bound=n1, rounds=0)
+    assert 1 / (1 + np.exp(-model.base)) == pytest.approx(n1 / (n0 + n1), abs=0.02)
+    docs = [(k % 2, ["plain", "words"]) for k in range(80)]
+    assert toxicity.fit_field(docs, counts=(900, 100)).document(np.zeros(1), np.zeros(1))[0] == pytest.approx(0.1, abs=0.03)
+    assert toxicity.fit_field(docs).document(np.zeros(1), np.zeros(1))[0] == pytest.approx(0.5, abs=0.03)
+
+
 def test_forward_backward_equals_enumeration():
     from itertools import product
 
