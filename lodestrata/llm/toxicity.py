@@ -241,13 +241,18 @@ def fit(docs: DataFrame, labels: DataFrame, label: str = "toxic", bound: int = S
 
 
 def _bounded(rows: DataFrame) -> list[tuple[int, list[str]]]:
-    """In hash order, as long as TOKENS allows: the bound on what the driver keeps."""
+    """In hash order until TOKENS, the bound on what the driver keeps, is reached; then no shorter documents either.
+
+    Only a text that alone has over TOKENS / 16 tokens is passed over if it does not fit, so that it does not end the sample.
+    """
     out, total = [], 0
     ordered = rows.orderBy(F.xxhash64("doc_id"), "doc_id")
     for r in ordered.toLocalIterator():
         words = r["words"].split()
-        if total + len(words) > TOKENS and out:
-            continue
+        if total + len(words) > TOKENS:
+            if len(words) > TOKENS // 16:
+                continue
+            break
         total += len(words)
         out.append((int(r["label"]), words))
     return out

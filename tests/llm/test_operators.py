@@ -445,6 +445,20 @@ def test_bounded_classes_keep_their_shares(spark):
     assert toxicity.fit_field(docs).document(np.zeros(1), np.zeros(1))[0] == pytest.approx(0.5, abs=0.03)
 
 
+def test_toxicity_sample_stops_at_its_bound(spark, monkeypatch):
+    """Beyond the bound short documents are not picked out; a giant one alone does not end or fill the sample."""
+    from lodestrata.llm import toxicity as T
+
+    monkeypatch.setattr(T, "TOKENS", 1600)
+    docs = [(k, k % 2, " ".join(["w"] * (90 if k % 3 else 5))) for k in range(120)]
+    rows = spark.createDataFrame(docs, "doc_id bigint, label int, words string")
+    order = [len(r["words"].split()) for r in rows.selectExpr("words", "doc_id", "xxhash64(doc_id) h").orderBy("h", "doc_id").collect()]
+    got = [len(words) for _, words in T._bounded(rows)]
+    assert got == order[: len(got)] and sum(got) <= 1600 < sum(order[: len(got) + 1])
+    giants = spark.createDataFrame([(k, 0, " ".join(["w"] * 2000)) for k in range(200, 240)], rows.schema)
+    assert [len(words) for _, words in T._bounded(rows.unionByName(giants))] == got
+
+
 def test_forward_backward_equals_enumeration():
     from itertools import product
 
