@@ -2,7 +2,8 @@
 
 A byte of a text (UTF-8; null: empty) goes when it lies in a 100-byte string that also starts earlier:
 in a document of smaller doc_id, or earlier in the same one. Matches never cross documents, and strings
-are judged on the input. Rows of equal doc_id and text behave as one document. Empty table: empty result.
+are judged on the input. Rows of equal doc_id and text behave as one document.
+A doc_id must not stand for different texts: their spans would be mixed and bytes that do not repeat could go. Empty table: empty result.
 
 Equal 100-byte windows have the same least hash of their 32-byte grams. Runs of windows that share it are
 the units that are shuffled. Units whose hash occurs once in the corpus can't repeat and go no further.
