@@ -28,7 +28,8 @@ WORDS, BANDS, ROWS, SEED = 5, 25, 5, 20240229
 SIZE = BANDS * ROWS
 BATCH, MISS = 25, 1e-6
 PERCENT = 85
-BLOCK = 1000
+BAND_BITS = 31
+BLOCK, BLOCK_BYTES = 500, 8 << 20
 SPACE = np.zeros(256, bool)
 SPACE[[0x20, 0x09, 0x0A, 0x0B, 0x0C, 0x0D]] = True
 LOWERED = np.arange(256, dtype=np.uint8)
@@ -128,7 +129,7 @@ def sketch(docs: DataFrame) -> DataFrame:
 
 
 def band_rows(reps: DataFrame) -> DataFrame:
-    """(bucket, doc_id): one row per band."""
+    """(bucket, doc_id): one row per band; the low bits of a bucket are its band."""
 
     def work(batches):
         for b in batches:
@@ -138,6 +139,7 @@ def band_rows(reps: DataFrame) -> DataFrame:
             key = np.broadcast_to(np.arange(1, BANDS + 1, dtype=np.uint64) * np.uint64(0xA24BAED4963EE407), sig.shape[:2]).copy()
             for r in range(ROWS):
                 key = mix64(key * np.uint64(31) + sig[:, :, r])
+            key = (key & ~np.uint64(BAND_BITS)) | np.arange(BANDS, dtype=np.uint64)
             yield pa.RecordBatch.from_arrays([pa.array(key.reshape(-1).view(np.int64)), pa.array(np.repeat(b.column(0).to_numpy(), BANDS))], ["bucket", "doc_id"])
 
     return reps.select("doc_id", "signature").mapInArrow(work, "bucket bigint, doc_id bigint")
@@ -236,21 +238,45 @@ def linked(candidates: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
     return keep(verify(stored, docs, percent, seen["n"]), "near-links")
 
 
-def link_in_block(ids: np.ndarray, root: np.ndarray, sig: np.ndarray, sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, percent: int) -> list[tuple[int, int]]:
+def first_together(x: np.ndarray, y: np.ndarray, band: int) -> np.ndarray:
+    """Of signature pairs: is `band` the first one that they share?"""
+    same = (x.reshape(len(x), BANDS, ROWS)[:, : band + 1] == y.reshape(len(y), BANDS, ROWS)[:, : band + 1]).all(2)
+    return same[:, band] & ~same[:, :band].any(1)
+
+
+def partners(k: int, band: int, root: np.ndarray, sig: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int) -> np.ndarray:
+    """Members that member k has to be compared with in this band: of other roots, on the right side, not met in an
+    earlier band, and not ruled out by the signatures."""
+    rest = np.flatnonzero(right & (root != root[k]) & ((np.arange(len(root)) > k) | ~left))
+    if len(rest):
+        rest = rest[survivors(np.broadcast_to(sig[k], (len(rest), SIZE)), sig[rest], percent)]
+    if len(rest):
+        rest = rest[first_together(np.broadcast_to(sig[k], (len(rest), SIZE)), sig[rest], band)]
+    return rest
+
+
+def open_in_block(band: int, root: np.ndarray, sig: np.ndarray, left: np.ndarray, right: np.ndarray, percent: int) -> np.ndarray:
+    """Row numbers of the members that have someone to be compared with on their full sets."""
+    hit = np.zeros(len(root), bool)
+    for k in np.flatnonzero(left).tolist():
+        rest = partners(k, band, root, sig, left, right, percent)
+        hit[rest] = True
+        hit[k] |= len(rest) > 0
+    return np.flatnonzero(hit)
+
+
+def link_in_block(band: int, ids: np.ndarray, root: np.ndarray, sig: np.ndarray, sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, percent: int) -> list[tuple[int, int]]:
     """Links between members of different roots, `left` ones against `right` ones; at most one per two roots.
 
-    Signatures rule most pairs out; the rest are decided on the full sets, coded as small numbers so that a
-    set is compared with many at once. Roots that a link joins are one from then on.
+    The sets are coded as small numbers so that one is compared with many at once. Roots that a link joins
+    are one from then on.
     """
     _, code = np.unique(np.concatenate(sets), return_inverse=True) if len(sets) else (None, np.zeros(0, int))
     sizes = np.array([len(s) for s in sets])
     begin = np.cumsum(sizes) - sizes
     marked, root, out = np.zeros(int(code.max(initial=-1)) + 1, bool), root.copy(), []
     for k in np.flatnonzero(left).tolist():
-        rest = np.flatnonzero(right & (root != root[k]) & ((np.arange(len(ids)) > k) | ~left))
-        if not len(rest):
-            continue
-        rest = rest[survivors(np.broadcast_to(sig[k], (len(rest), SIZE)), sig[rest], percent)]
+        rest = partners(k, band, root, sig, left, right, percent)
         if not len(rest):
             continue
         own = code[begin[k] : begin[k] + sizes[k]]
@@ -266,50 +292,85 @@ def link_in_block(ids: np.ndarray, root: np.ndarray, sig: np.ndarray, sets: list
     return out
 
 
-def compare_blocks(members: DataFrame, reps: DataFrame, docs: DataFrame, percent: int, n_rows: int) -> DataFrame:
-    """Links (a, b) between members of one bucket and different roots, compared in blocks of about BLOCK rows.
+def in_blocks(members: DataFrame, parts, values: list[str], work, schema: str) -> DataFrame:
+    """Deals each bucket's members into `parts` parts; every two parts meet in a group of their own, so that memory
+    stays bounded and no pair is left out. work(bucket, part == i, part == j, batches) yields batches for a group.
 
-    members (bucket, doc_id, root, n). A bucket of more rows is dealt into g parts; every two parts meet in
-    a group of their own, so memory stays bounded and no pair is left out.
+    members (bucket, doc_id, …values); batches have the columns bucket, i, j, own, doc_id, …values.
     """
-    g = F.ceil(F.col("n") / BLOCK).cast("int")
-    own = F.pmod(F.xxhash64("doc_id"), g).cast("int")
-    full = full_sets(members.select("doc_id"), docs, n_rows)
-    carried = members.join(reps.select("doc_id", "signature"), "doc_id").join(full, "doc_id")
-    dealt = carried.select("bucket", "doc_id", "root", "signature", "members", own.alias("own"), F.explode(F.sequence(F.lit(0), g - 1)).alias("other"))
-    dealt = dealt.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", "root", "signature", "members")
+    own = F.pmod(F.xxhash64("doc_id"), "g").cast("int")
+    dealt = members.withColumn("g", parts.cast("int")).select("bucket", "doc_id", *values, own.alias("own"), F.explode(F.sequence(F.lit(0), F.col("g") - 1)).alias("other"))
+    dealt = dealt.select("bucket", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"), "own", "doc_id", *values)
     n = int(members.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     dealt = dealt.repartition(n, "bucket", "i", "j").sortWithinPartitions("bucket", "i", "j", "doc_id")
 
-    def group(rows):
-        key, parts = None, []
-        for batch in rows:
-            if not len(batch):
-                continue
-            keys = np.stack([batch.column(k).to_numpy() for k in range(3)])
-            ends = np.append(np.flatnonzero((keys[:, 1:] != keys[:, :-1]).any(0)) + 1, len(batch))
-            begin = 0
-            for end in ends.tolist():
-                own = tuple(keys[:, begin])
-                if own != key and parts:
-                    yield key, parts
-                    parts = []
-                key = own
-                parts.append(batch.slice(begin, end - begin))
-                begin = end
-        if parts:
-            yield key, parts
+    def run(batches):
+        for (bucket, i, j), parts in _runs(batches):
+            own = np.concatenate([p.column(3).to_numpy() for p in parts])
+            yield from work(bucket, own == i, own == j, parts)
 
-    def work(batches):
-        for (_, i, j), parts in group(batches):
-            part, ids, root = (np.concatenate([p.column(k).to_numpy() for p in parts]) for k in (3, 4, 5))
-            sig = np.frombuffer(b"".join(x for p in parts for x in p.column(6).to_pylist()), "<u4").reshape(-1, SIZE)
-            sets = [np.frombuffer(x, np.uint64) for p in parts for x in p.column(7).to_pylist()]
-            links = link_in_block(ids, root, sig, sets, part == i, part == j, percent)
-            if links:
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*links)], ["a", "b"])
+    return dealt.mapInArrow(run, schema)
+
+
+def _runs(batches):
+    """(key, batches) of the rows that agree in the first three columns."""
+    key, parts = None, []
+    for batch in batches:
+        if not len(batch):
+            continue
+        keys = np.stack([batch.column(k).to_numpy() for k in range(3)])
+        ends = np.append(np.flatnonzero((keys[:, 1:] != keys[:, :-1]).any(0)) + 1, len(batch))
+        begin = 0
+        for end in ends.tolist():
+            own = tuple(keys[:, begin].tolist())
+            if own != key and parts:
+                yield key, parts
+                parts = []
+            key = own
+            parts.append(batch.slice(begin, end - begin))
+            begin = end
+    if parts:
+        yield key, parts
+
+
+def _column(parts: list, k: int) -> np.ndarray:
+    return np.concatenate([p.column(k).to_numpy() for p in parts])
+
+
+def _signatures(parts: list, k: int) -> np.ndarray:
+    return np.frombuffer(b"".join(x for p in parts for x in p.column(k).to_pylist()), "<u4").reshape(-1, SIZE)
+
+
+def compare_blocks(members: DataFrame, reps: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
+    """Links (a, b) between members of one bucket and different roots. members (bucket, doc_id, root, n).
+
+    Blocks of signatures come first and say who has to be compared at all; only their full sets are shuffled.
+    A pair is compared in the first band that it shares.
+    """
 
-    return dealt.mapInArrow(work, "a bigint, b bigint").distinct()
+    def find(bucket, left, right, parts):
+        ids, root, sig = _column(parts, 4), _column(parts, 5), _signatures(parts, 6)
+        hit = open_in_block(bucket & BAND_BITS, root, sig, left, right, percent)
+        if len(hit):
+            yield pa.RecordBatch.from_arrays([pa.array(np.full(len(hit), bucket)), pa.array(ids[hit]), pa.array(root[hit])], ["bucket", "doc_id", "root"])
+
+    def link(bucket, left, right, parts):
+        ids, root, sig = _column(parts, 4), _column(parts, 5), _signatures(parts, 6)
+        sets = [np.frombuffer(x, np.uint64) for p in parts for x in p.column(7).to_pylist()]
+        links = link_in_block(bucket & BAND_BITS, ids, root, sig, sets, left, right, percent)
+        if links:
+            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in zip(*links)], ["a", "b"])
+
+    carried = members.join(reps, "doc_id")
+    asked = in_blocks(carried, F.ceil(F.col("n") / BLOCK), ["root", "signature"], find, "bucket bigint, doc_id bigint, root bigint")
+    asked, seen = keep_counted(asked.distinct(), "open-members", n=F.count(F.lit(1)))
+    if not seen["n"]:
+        return asked.select(F.col("doc_id").alias("a"), F.col("root").alias("b")).limit(0)
+    sized = asked.join(reps, "doc_id")
+    parts = sized.groupBy("bucket").agg(F.greatest(F.ceil(F.count(F.lit(1)) / BLOCK), F.ceil(F.sum("n_shingles") * 8 / BLOCK_BYTES)).alias("parts"))
+    full = full_sets(asked.select("doc_id"), docs, seen["n"])
+    whole = sized.join(parts, "bucket").join(full, "doc_id")
+    return in_blocks(whole, F.col("parts"), ["root", "signature", "members"], link, "a bigint, b bigint").distinct()
 
 
 def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> DataFrame:
@@ -318,7 +379,7 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
     sketched = keep(sketch(docs), "sketches")
     classes = keep(sketched.where("n_shingles > 0").groupBy("set_digest").agg(F.min("doc_id").alias("rep")), "classes")
     reps = sketched.where("n_shingles > 0").join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
-    reps = keep(reps.select("doc_id", "signature"), "representatives")
+    reps = keep(reps.select("doc_id", "signature", "n_shingles"), "representatives")
     bands = band_rows(reps)
     buckets = bands.groupBy("bucket").agg(F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n")).where("n > 1")
     members = keep(bands.join(buckets, "bucket"), "buckets")
@@ -332,14 +393,15 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
         rooted = rest.join(roots.select(F.col("member").alias("doc_id"), "root"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("root", "doc_id").alias("root"))
         alike = [F.sum(F.xxhash64("doc_id", F.lit(seed)).cast("decimal(38,0)")).alias(f"h{seed}") for seed in (1, 2)]
         open_ = rooted.groupBy("bucket").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n"), *alike).where("r0 <> r1")
-        # buckets with the same members, as copies have in most bands, are compared once
-        open_ = open_.groupBy("n", "h1", "h2").agg(F.min(F.struct("bucket", "pivot")).alias("b")).select("b.bucket", "b.pivot", "n")
+        # buckets with the same members, as copies have in most bands, are compared once, in the least band
+        band = F.col("bucket").bitwiseAND(BAND_BITS)
+        open_ = open_.groupBy("n", "h1", "h2").agg(F.min(F.struct(band, "bucket", "pivot")).alias("b")).select("b.bucket", "b.pivot", "n")
         rest, seen = keep_counted(rooted.join(open_, "bucket"), "open-buckets", rows=F.count(F.lit(1)), others=F.sum(F.col("n") - 1))
         if not seen["rows"]:
             break
         last = step == star_rounds or seen["others"] <= BLOCK * seen["rows"]
         if last:
-            more = keep(compare_blocks(rest.select("bucket", "doc_id", "root", "n"), reps, docs, percent, seen["rows"]), "near-links")
+            more = keep(compare_blocks(rest.select("bucket", "doc_id", "root", "n"), reps, docs, percent), "near-links")
         else:
             heads = rest.where("doc_id = pivot").select("bucket", F.col("root").alias("head_root")).distinct()
             pairs = rest.where("doc_id <> pivot").join(heads, "bucket").where("root <> head_root").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
