@@ -2,8 +2,9 @@
 
 A byte of a text (UTF-8; null: empty) goes when it lies in a 100-byte string that also starts earlier:
 in a document of smaller doc_id, or earlier in the same one. Matches never cross documents, and strings
-are judged on the input. Rows of equal doc_id and text behave as one document.
-A doc_id must not stand for different texts: their spans would be mixed and bytes that do not repeat could go. Empty table: empty result.
+are judged on the input. Rows of equal doc_id and text behave as one document; different texts of one doc_id
+are documents of their own, in the order of a hash of the text. Rows without doc_id come after all others.
+Empty table: empty result.
 
 Equal 100-byte windows have the same least hash of their 32-byte grams. Runs of windows that share it are
 the units that are shuffled. Units whose hash occurs once in the corpus can't repeat and go no further.
@@ -19,6 +20,7 @@ import hashlib
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -26,8 +28,8 @@ from .common import Rolling, bit_filter, keep, mix64, release, slices, texts, ut
 from .suffix_array import prefixes_reach, suffix_array
 
 LENGTH, GRAM = 100, 32
-SEGMENT, PLACE = 1 << 20, 1 << 22  # a block is shorter than PLACE
-SHARD_BYTES = 1 << 20
+SEGMENT, PLACE = 1 << 18, 1 << 20  # a block is shorter than PLACE
+SHARD_BYTES = 1 << 19
 HOT_UNITS = 5000
 FILTER_BITS = 1 << 26
 
@@ -62,7 +64,7 @@ def units(block: np.ndarray, bounds: np.ndarray, length: int = LENGTH) -> tuple[
 
 def unit_blocks(offsets: np.ndarray, data: np.ndarray, length: int = LENGTH):
     """Yields (first row, shift, block, bounds); long texts come in segments that overlap by a window."""
-    for lo, hi in slices(offsets):
+    for lo, hi in slices(offsets, SEGMENT):
         begin, end = int(offsets[lo]), int(offsets[hi])
         if hi == lo + 1 and end - begin > 2 * SEGMENT:
             for at in range(begin, end, SEGMENT):
@@ -123,31 +125,32 @@ def key_filter(keys: DataFrame, bits: int = FILTER_BITS) -> np.ndarray:
 
 
 def with_bytes(wanted: DataFrame, docs: DataFrame, length: int) -> DataFrame:
-    """(key, doc_id, start, n) -> the same with the unit's bytes."""
+    """(key, doc_id, start, n) -> the same with the unit's bytes; once for each row of the document."""
     lists = wanted.groupBy("doc_id").agg(F.collect_list(F.struct("key", "start", "n")).alias("own"))
-    maybe = where_maybe(docs, "doc_id", bit_filter(wanted, "doc_id")).dropDuplicates(["doc_id"])
+    maybe = where_maybe(docs, "doc_id", bit_filter(wanted, "doc_id"))
 
     def work(batches):
         for batch in batches:
-            for lo in range(0, len(batch), 256):
-                part = batch.slice(lo, 256)
-                offsets, data = utf8_parts(part.column(1))
-                own = part.column(2)
-                sizes = np.diff(np.append(own.offsets.to_numpy()[:-1], own.offsets.to_numpy()[-1]))
-                flat = own.flatten()
+            offsets, data = utf8_parts(batch.column(1))
+            ids = batch.column(0).to_numpy()
+            for lo, hi in slices(offsets, SEGMENT):
+                own = batch.column(2)[lo:hi]
+                sizes, flat = pc.list_value_length(own).to_numpy(), own.flatten()
                 key, start, n = (flat.field(k).to_numpy() for k in range(3))
-                begin = np.repeat(offsets[:-1], sizes) + start
-                raw = data.tobytes()
-                cut = [raw[a:b] for a, b in zip(begin.tolist(), (begin + n + length - 1).tolist())]
-                ids = np.repeat(part.column(0).to_numpy(), sizes)
-                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(ids), pa.array(start), pa.array(n), pa.array(cut, pa.binary())], ["key", "doc_id", "start", "n", "raw"])
+                begin = np.repeat(offsets[lo:hi], sizes) + start
+                size = n + length - 1
+                ends = np.cumsum(size)
+                at = np.arange(int(size.sum())) + np.repeat(begin - ends + size, size)
+                cut = pa.Array.from_buffers(pa.binary(), len(n), [None, pa.py_buffer(np.append(0, ends).astype(np.int32)), pa.py_buffer(data[at])])
+                yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.repeat(ids[lo:hi], sizes)), pa.array(start), pa.array(n), cut], ["key", "doc_id", "start", "n", "raw"])
 
     return maybe.join(lists, "doc_id").select("doc_id", "text", "own").mapInArrow(work, "key bigint, doc_id bigint, start bigint, n bigint, raw binary")
 
 
 def later_windows(doc: np.ndarray, start: np.ndarray, n: np.ndarray, raw: list[bytes], length: int = LENGTH) -> tuple[np.ndarray, ...]:
-    """Runs (doc_id, start, windows) of the windows in a shard that also start earlier in it."""
+    """Runs (doc_id, start, windows) of the windows in a shard that also start earlier in it; a unit may be given twice."""
     order = np.lexsort((start, doc))
+    order = order[np.append(True, (np.diff(doc[order]) != 0) | (np.diff(start[order]) != 0))]
     doc, start, n, raw = doc[order], start[order], n[order], [raw[k] for k in order.tolist()]
     sizes = n + length  # a unit and its end mark
     begin = np.cumsum(sizes) - sizes
@@ -210,8 +213,8 @@ def window_runs(cut: DataFrame, length: int) -> DataFrame:
 
     def work(batches):
         for batch in batches:
-            for lo in range(0, len(batch), 512):
-                part = batch.slice(lo, 512)
+            for lo in range(0, len(batch), 256):
+                part = batch.slice(lo, 256)
                 ids, begin, n = (part.column(k).to_numpy() for k in (1, 2, 3))
                 digests = [hashlib.blake2b(raw[k : k + length], digest_size=16).digest() for raw, m in zip(part.column(4).to_pylist(), n.tolist()) for k in range(m)]
                 at = np.repeat(begin, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
@@ -245,36 +248,56 @@ def repeated_runs(docs: DataFrame, length: int = LENGTH) -> DataFrame:
     return out
 
 
+def numbered(docs: DataFrame) -> tuple[DataFrame, DataFrame | None]:
+    """docs (doc_id, text) with ids that stand for one text each, in order; and what they stand for (None: themselves)."""
+    told = docs.select("doc_id", F.xxhash64("text").alias("h"))
+    odd = told.groupBy("doc_id").agg(F.min("h").alias("h0"), F.max("h").alias("h1")).where("doc_id is null or h0 <> h1")
+    if odd.isEmpty():
+        return docs, None
+    n = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    keys = [F.col("doc_id").isNull(), "doc_id", "h"]
+    # increasing ids over ranges in order keep the order
+    names = keep(told.distinct().repartitionByRange(n, *keys).sortWithinPartitions(*keys).select("doc_id", "h", F.monotonically_increasing_id().alias("number")), "numbers")
+    same = docs["doc_id"].eqNullSafe(names["doc_id"]) & (F.xxhash64(docs["text"]) == names["h"])
+    return keep(docs.join(names, same).select(names["number"].alias("doc_id"), "text"), "numbered"), names.select("number", F.col("doc_id").alias("named"))
+
+
 def clean(docs: DataFrame, length: int = LENGTH, with_text: bool = True) -> DataFrame:
     """doc_id, n_bytes, n_removed, n_spans, kept_sha256, spans and (unless with_text is off) the kept bytes."""
-    docs = texts(docs)
+    docs, names = numbered(texts(docs))
     runs = repeated_runs(docs, length)
     spans = runs.groupBy("doc_id").agg(F.collect_list(F.struct("start", (F.col("start") + F.col("n") + length - 1).alias("end"))).alias("runs"))
 
     def work(batches):
         for batch in batches:
             offsets, data = utf8_parts(batch.column(1))
-            raw, out = data.tobytes(), []
-            for k, (doc, own) in enumerate(zip(batch.column(0).to_pylist(), batch.column(2))):
-                text, merged = raw[offsets[k] : offsets[k + 1]], []
-                if own.is_valid and len(own):
-                    start, end = (own.values.field(i).to_numpy() for i in range(2))
-                    order = np.argsort(start, kind="stable")
-                    start, reach = start[order], np.maximum.accumulate(end[order])
-                    fresh = np.append(0, np.flatnonzero(start[1:] > reach[:-1]) + 1)
-                    merged = list(zip(start[fresh].tolist(), reach[np.append(fresh[1:] - 1, len(reach) - 1)].tolist()))
-                at, kept = 0, []
-                for a, b in merged:
-                    kept.append(text[at:a])
-                    at = b
-                left = b"".join(kept) + text[at:]
-                out.append((doc, len(text), len(text) - len(left), len(merged), hashlib.sha256(left).hexdigest(), [{"start": a, "end": b} for a, b in merged], left if with_text else None))
-            kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])), pa.binary())
-            if out:
+            ids, runs_of, view = batch.column(0).to_pylist(), batch.column(2), memoryview(data)
+            for lo, hi in slices(offsets, SEGMENT):
+                out = []
+                for k in range(lo, hi):
+                    own, merged = runs_of[k], []
+                    text = view[offsets[k] : offsets[k + 1]]
+                    if own.is_valid and len(own):
+                        start, end = (own.values.field(i).to_numpy() for i in range(2))
+                        order = np.argsort(start, kind="stable")
+                        start, reach = start[order], np.maximum.accumulate(end[order])
+                        fresh = np.append(0, np.flatnonzero(start[1:] > reach[:-1]) + 1)
+                        merged = list(zip(start[fresh].tolist(), reach[np.append(fresh[1:] - 1, len(reach) - 1)].tolist()))
+                    at, kept = 0, []
+                    for a, b in merged:
+                        kept.append(text[at:a])
+                        at = b
+                    kept.append(text[at:])
+                    left, seen = sum(map(len, kept)), hashlib.sha256()
+                    for part in kept:
+                        seen.update(part)
+                    out.append((ids[k], len(text), len(text) - left, len(merged), seen.hexdigest(), [{"start": a, "end": b} for a, b in merged], b"".join(kept) if with_text else None))
+                kinds = (pa.int64(), pa.int64(), pa.int64(), pa.int64(), pa.string(), pa.list_(pa.struct([("start", pa.int64()), ("end", pa.int64())])), pa.binary())
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans", "kept"])
 
     joined = docs.join(spans, "doc_id", "left").select("doc_id", "text", "runs")
-    return joined.mapInArrow(work, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, spans array<struct<start: bigint, end: bigint>>, kept binary")
+    out = joined.mapInArrow(work, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, spans array<struct<start: bigint, end: bigint>>, kept binary")
+    return out if names is None else out.join(names, out["doc_id"] == names["number"]).drop("doc_id", "number").select(F.col("named").alias("doc_id"), *out.columns[1:])
 
 
 def digest(docs: DataFrame) -> DataFrame:

@@ -12,7 +12,7 @@ def _induce(text: np.ndarray, is_s: np.ndarray, lms: np.ndarray, heads: np.ndarr
     a bucket whose predecessor belongs to the same bucket form the next wave of it.
     """
     n, sigma = len(text), len(heads)
-    order = np.full(n, -1, np.int64)
+    order = np.full(n, -1, np.int32)
     chars = text[lms]
     by_char = np.argsort(chars, kind="stable")
     counts = np.bincount(chars, minlength=sigma)
@@ -91,15 +91,15 @@ def suffix_array(text: np.ndarray) -> np.ndarray:
     n = len(text)
     if n < 2:
         return np.arange(n)
-    full = np.zeros(n + 1, np.int64)
+    full = np.zeros(n + 1, np.int32)
     full[:n] = text
     full[:n] += 1
     step = np.diff(full)
     # smaller type: less than the next suffix; equal letters take the type of what follows
     is_s = np.zeros(n + 1, bool)
     is_s[n] = True
-    decided = np.append(np.where(step == 0, 0, np.sign(step)), 1)
-    nearest = np.where(decided != 0, np.arange(n + 1), n + 1)
+    decided = np.append(np.sign(step).astype(np.int8), np.int8(1))
+    nearest = np.where(decided != 0, np.arange(n + 1, dtype=np.int32), np.int32(n + 1))
     nearest = np.minimum.accumulate(nearest[::-1])[::-1]
     is_s = decided[nearest] > 0
     lms = np.flatnonzero(is_s[1:] & ~is_s[:-1]) + 1
@@ -111,7 +111,7 @@ def suffix_array(text: np.ndarray) -> np.ndarray:
         marked = np.zeros(n + 1, bool)
         marked[lms] = True
         ranked = order[marked[order]]
-        follow = np.zeros(n + 1, np.int64)
+        follow = np.zeros(n + 1, np.int32)
         follow[lms[:-1]] = lms[1:]
         follow[lms[-1]] = lms[-1]
         length = follow[ranked] - ranked + 1
@@ -124,7 +124,7 @@ def suffix_array(text: np.ndarray) -> np.ndarray:
             done = length[live] <= k
             same[live[done]] = True
             live = live[~done]
-        names = np.empty(n + 1, np.int64)
+        names = np.empty(n + 1, np.int32)
         names[ranked] = np.concatenate([[0], np.cumsum(~same)])
         reduced = names[lms]
         if len(same) and same.any():
@@ -148,7 +148,7 @@ def prefixes_reach(data: np.ndarray, order: np.ndarray, length: int) -> np.ndarr
     word = padded[: n + length].copy()
     for k in range(1, 8):
         word |= padded[k : k + n + length] << np.uint64(8 * k)
-    before = np.full(n, -1, np.int64)
+    before = np.full(n, -1, np.int32)
     before[order[1:]] = order[:-1]
     at = np.arange(n)
     live = at[(before >= 0) & (at + length <= n)]
