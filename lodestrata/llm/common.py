@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import gc
 import tempfile
 import uuid
@@ -39,12 +41,9 @@ def keep(df: DataFrame, tag: str) -> DataFrame:
 
 
 def keep_counted(df: DataFrame, tag: str, **measures: Column) -> tuple[DataFrame, dict]:
-    """keep() that also returns aggregates of the rows, taken while they are written."""
-    from pyspark.sql import Observation
-
-    seen = Observation()
-    out = keep(df.observe(seen, *(c.alias(name) for name, c in measures.items())), tag)
-    return out, seen.get
+    """keep() that also returns aggregates of the stored rows."""
+    out = keep(df, tag)
+    return out, out.agg(*(c.alias(name) for name, c in measures.items())).first().asDict()
 
 
 def release(spark: SparkSession) -> None:
@@ -74,7 +73,21 @@ def utf8_parts(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     return offsets.astype(np.int64), data
 
 
-def slices(offsets: np.ndarray, limit: int = 1 << 20):
+def lean(work):
+    """The Arrow function, after which the worker gives back the memory that it no longer needs: it stays alive for
+    other tasks, beside which its unused memory would count."""
+
+    def run(batches):
+        yield from work(batches)
+        gc.collect()
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(OSError, AttributeError):  # where the C library has it
+            ctypes.CDLL(None).malloc_trim(0)
+
+    return run
+
+
+def slices(offsets: np.ndarray, limit: int = 1 << 18):
     """Runs of rows [lo, hi) that hold about `limit` bytes, or one longer row."""
     lo, n = 0, len(offsets) - 1
     while lo < n:

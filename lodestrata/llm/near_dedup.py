@@ -3,7 +3,8 @@
 A document's set holds its distinct 5-word shingles of the text with A-Z lower-cased; words are runs of
 bytes other than white space. With fewer words the whole sequence is the one member; without words (or
 text) the set is empty and linked with nothing. Documents are linked when 100 * intersection >= 85 * union;
-a component's least doc_id stays. Rows of equal doc_id count as one vertex. Empty tables give empty results.
+a component's least doc_id stays. Rows of equal doc_id count as one vertex. Rows without doc_id are linked with
+nothing and stay (their component_id is null). Empty tables give empty results.
 
 Equal sets are one class from the start, so copies are never compared. Each banding bucket first links its
 members with its least one (a star, not all pairs). Only members that end in different components are
@@ -21,7 +22,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, bit_filter, keep, keep_counted, mix64, powers, release, slices, texts, utf8_parts
+from .common import Rolling, bit_filter, keep, keep_counted, lean, mix64, powers, release, slices, texts, utf8_parts
 from .components import components
 
 WORDS, BANDS, ROWS, SEED = 5, 25, 5, 20240229
@@ -125,7 +126,7 @@ def sketch(docs: DataFrame) -> DataFrame:
                 ]
                 yield pa.RecordBatch.from_arrays(columns, ["doc_id", "n_shingles", "set_digest", "signature"])
 
-    return texts(docs).mapInArrow(work, "doc_id bigint, n_shingles bigint, set_digest binary, signature binary")
+    return texts(docs).mapInArrow(lean(work), "doc_id bigint, n_shingles bigint, set_digest binary, signature binary")
 
 
 def band_rows(reps: DataFrame) -> DataFrame:
@@ -213,7 +214,7 @@ def full_sets(wanted: DataFrame, docs: DataFrame, n: int) -> DataFrame:
             for lo, hi in slices(offsets):
                 yield pa.RecordBatch.from_arrays([batch.column(0)[lo:hi], pa.array([s.tobytes() for s in shingle_sets(offsets, data, lo, hi)], pa.binary())], ["doc_id", "members"])
 
-    return maybe.mapInArrow(sets, "doc_id bigint, members binary")
+    return maybe.mapInArrow(lean(sets), "doc_id bigint, members binary")
 
 
 def verify(pairs: DataFrame, docs: DataFrame, percent: int, n_pairs: int) -> DataFrame:
@@ -230,7 +231,7 @@ def verify(pairs: DataFrame, docs: DataFrame, percent: int, n_pairs: int) -> Dat
             yield pa.RecordBatch.from_arrays([batch.column(0).filter(good), batch.column(1).filter(good)], ["a", "b"])
 
     full = full_sets(pairs.select(F.explode(F.array("a", "b")).alias("doc_id")), docs, 2 * n_pairs)
-    return beside(pairs, full, "members").mapInArrow(compare, "a bigint, b bigint")
+    return beside(pairs, full, "members").mapInArrow(lean(compare), "a bigint, b bigint")
 
 
 def linked(candidates: DataFrame, docs: DataFrame, percent: int) -> DataFrame:
@@ -309,7 +310,7 @@ def in_blocks(members: DataFrame, parts, values: list[str], work, schema: str) -
             own = np.concatenate([p.column(3).to_numpy() for p in parts])
             yield from work(bucket, own == i, own == j, parts)
 
-    return dealt.mapInArrow(run, schema)
+    return dealt.mapInArrow(lean(run), schema)
 
 
 def _runs(batches):
@@ -377,8 +378,9 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
     """(doc_id, n_shingles, component_id) of every row of docs."""
     spark = docs.sparkSession
     sketched = keep(sketch(docs), "sketches")
-    classes = keep(sketched.where("n_shingles > 0").groupBy("set_digest").agg(F.min("doc_id").alias("rep")), "classes")
-    reps = sketched.where("n_shingles > 0").join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
+    named = sketched.where("n_shingles > 0 and doc_id is not null")
+    classes = keep(named.groupBy("set_digest").agg(F.min("doc_id").alias("rep")), "classes")
+    reps = named.join(classes.select(F.col("rep").alias("doc_id")), "doc_id", "left_semi")
     reps = keep(reps.select("doc_id", "signature", "n_shingles"), "representatives")
     bands = band_rows(reps)
     buckets = bands.groupBy("bucket").agg(F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n")).where("n > 1")
@@ -396,7 +398,7 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
         # buckets with the same members, as copies have in most bands, are compared once, in the least band
         band = F.col("bucket").bitwiseAND(BAND_BITS)
         open_ = open_.groupBy("n", "h1", "h2").agg(F.min(F.struct(band, "bucket", "pivot")).alias("b")).select("b.bucket", "b.pivot", "n")
-        rest, seen = keep_counted(rooted.join(open_, "bucket"), "open-buckets", rows=F.count(F.lit(1)), others=F.sum(F.col("n") - 1))
+        rest, seen = keep_counted(rooted.join(open_, "bucket"), "open-buckets", rows=F.count(F.lit(1)), others=F.coalesce(F.sum(F.col("n") - 1), F.lit(0)))
         if not seen["rows"]:
             break
         last = step == star_rounds or seen["others"] <= BLOCK * seen["rows"]
@@ -413,7 +415,7 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
             break
         rest = rest.where("doc_id <> pivot").select("bucket", "doc_id")
     rooted = classes.join(roots, classes["rep"] == roots["member"], "left").select("set_digest", F.coalesce("root", "rep").alias("component_id"))
-    return sketched.select("doc_id", "n_shingles", "set_digest").join(rooted, "set_digest", "left").select("doc_id", "n_shingles", F.coalesce("component_id", "doc_id").alias("component_id"))
+    return sketched.select("doc_id", "n_shingles", "set_digest").join(rooted, "set_digest", "left").select("doc_id", "n_shingles", F.when(F.col("doc_id").isNotNull(), F.coalesce("component_id", "doc_id")).alias("component_id"))
 
 
 def drop_near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
@@ -423,4 +425,4 @@ def drop_near_duplicates(docs: DataFrame, percent: int = PERCENT) -> DataFrame:
 
 
 def digest(docs: DataFrame) -> DataFrame:
-    return groups(docs).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    return groups(docs).withColumn("kept", F.col("doc_id").eqNullSafe(F.col("component_id")))

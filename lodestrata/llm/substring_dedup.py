@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Rolling, bit_filter, keep, mix64, release, slices, texts, utf8_parts, where_maybe
+from .common import Rolling, bit_filter, keep, lean, mix64, release, slices, texts, utf8_parts, where_maybe
 from .suffix_array import prefixes_reach, suffix_array
 
 LENGTH, GRAM = 100, 32
@@ -82,7 +82,7 @@ def key_counts(docs: DataFrame, length: int) -> DataFrame:
                 key, n = np.unique(units(block, bounds, length)[3], return_counts=True)
                 yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(n, pa.int64())], ["key", "n"])
 
-    return docs.mapInArrow(work, "key bigint, n bigint").groupBy("key").agg(F.sum("n").alias("n")).where("n > 1").select("key")
+    return docs.mapInArrow(lean(work), "key bigint, n bigint").groupBy("key").agg(F.sum("n").alias("n")).where("n > 1").select("key")
 
 
 def unit_rows(docs: DataFrame, length: int, packed: np.ndarray) -> DataFrame:
@@ -102,7 +102,7 @@ def unit_rows(docs: DataFrame, length: int, packed: np.ndarray) -> DataFrame:
                 arrays = [key, content, ids[lo + row], start - bounds[row] + shift, n]
                 yield pa.RecordBatch.from_arrays([pa.array(x, pa.int64()) for x in arrays], ["key", "content", "doc_id", "start", "n"])
 
-    return docs.mapInArrow(work, "key bigint, content bigint, doc_id bigint, start bigint, n bigint")
+    return docs.mapInArrow(lean(work), "key bigint, content bigint, doc_id bigint, start bigint, n bigint")
 
 
 def key_slot(key: np.ndarray, bits: int) -> np.ndarray:
@@ -117,7 +117,7 @@ def key_filter(keys: DataFrame, bits: int = FILTER_BITS) -> np.ndarray:
         for b in batches:
             yield pa.RecordBatch.from_arrays([pa.array(key_slot(b.column(0).to_numpy(), bits) + 1)], ["s"])
 
-    rows = keys.mapInArrow(work, "s bigint").groupBy(F.bitmap_bucket_number("s").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("s")).alias("m")).collect()
+    rows = keys.mapInArrow(lean(work), "s bigint").groupBy(F.bitmap_bucket_number("s").alias("b")).agg(F.bitmap_construct_agg(F.bitmap_bit_position("s")).alias("m")).collect()
     out = np.zeros(bits // 8, np.uint8)
     for r in rows:
         out[(r["b"] - 1) * 4096 : r["b"] * 4096] = np.frombuffer(r["m"], np.uint8)
@@ -144,7 +144,7 @@ def with_bytes(wanted: DataFrame, docs: DataFrame, length: int) -> DataFrame:
                 cut = pa.Array.from_buffers(pa.binary(), len(n), [None, pa.py_buffer(np.append(0, ends).astype(np.int32)), pa.py_buffer(data[at])])
                 yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(np.repeat(ids[lo:hi], sizes)), pa.array(start), pa.array(n), cut], ["key", "doc_id", "start", "n", "raw"])
 
-    return maybe.join(lists, "doc_id").select("doc_id", "text", "own").mapInArrow(work, "key bigint, doc_id bigint, start bigint, n bigint, raw binary")
+    return maybe.join(lists, "doc_id").select("doc_id", "text", "own").mapInArrow(lean(work), "key bigint, doc_id bigint, start bigint, n bigint, raw binary")
 
 
 def later_windows(doc: np.ndarray, start: np.ndarray, n: np.ndarray, raw: list[bytes], length: int = LENGTH) -> tuple[np.ndarray, ...]:
@@ -205,7 +205,7 @@ def shard_runs(cut: DataFrame, length: int) -> DataFrame:
         if held:
             yield settle(held)
 
-    return cut.repartition(n, "key").sortWithinPartitions("key").mapInArrow(work, "doc_id bigint, start bigint, n bigint")
+    return cut.repartition(n, "key").sortWithinPartitions("key").mapInArrow(lean(work), "doc_id bigint, start bigint, n bigint")
 
 
 def window_runs(cut: DataFrame, length: int) -> DataFrame:
@@ -220,7 +220,7 @@ def window_runs(cut: DataFrame, length: int) -> DataFrame:
                 at = np.repeat(begin, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)
                 yield pa.RecordBatch.from_arrays([pa.array(digests, pa.binary()), pa.array(np.repeat(ids, n)), pa.array(at)], ["digest", "doc_id", "start"])
 
-    windows = cut.mapInArrow(work, "digest binary, doc_id bigint, start bigint")
+    windows = cut.mapInArrow(lean(work), "digest binary, doc_id bigint, start bigint")
     firsts = keep(windows.groupBy("digest").agg(F.min(F.struct("doc_id", "start")).alias("first"), F.count(F.lit(1)).alias("c")).where("c > 1").select("digest", "first"), "first-windows")
     return windows.join(firsts, "digest").where("struct(doc_id, start) <> first").select("doc_id", "start", F.lit(1).cast("bigint").alias("n"))
 
@@ -296,7 +296,7 @@ def clean(docs: DataFrame, length: int = LENGTH, with_text: bool = True) -> Data
                 yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(zip(*out), kinds)], ["doc_id", "n_bytes", "n_removed", "n_spans", "kept_sha256", "spans", "kept"])
 
     joined = docs.join(spans, "doc_id", "left").select("doc_id", "text", "runs")
-    out = joined.mapInArrow(work, "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, spans array<struct<start: bigint, end: bigint>>, kept binary")
+    out = joined.mapInArrow(lean(work), "doc_id bigint, n_bytes bigint, n_removed bigint, n_spans bigint, kept_sha256 string, spans array<struct<start: bigint, end: bigint>>, kept binary")
     return out if names is None else out.join(names, out["doc_id"] == names["number"]).drop("doc_id", "number").select(F.col("named").alias("doc_id"), *out.columns[1:])
 
 
