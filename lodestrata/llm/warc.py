@@ -15,6 +15,7 @@ import base64
 import hashlib
 import uuid
 import zlib
+from itertools import islice
 
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -25,7 +26,7 @@ from .common import bit_filter, frame_of_filter, get_blob, keep, put_blob, share
 VERSION, MEMBER = b"WARC/1.1", b"\x1f\x8b\x08"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
 HTTP = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
-FILE_BYTES = 16 << 20
+FILE_BYTES, CHUNK, ROWS = 16 << 20, 1 << 14, 512
 
 
 def sha1_base32(data: bytes) -> str:
@@ -94,23 +95,26 @@ def parse_record(data: bytes, at: int = 0) -> tuple[dict, int]:
 def member_at(data: bytes, at: int) -> tuple[dict, int]:
     if not data.startswith(MEMBER, at):
         raise Damaged("no member")
-    unpacker = zlib.decompressobj(31)
+    unpacker, view, parts = zlib.decompressobj(31), memoryview(data), []
     try:
-        raw = unpacker.decompress(memoryview(data)[at:])
+        while not unpacker.eof and at < len(data):
+            parts.append(unpacker.decompress(view[at : at + CHUNK]))
+            at = min(at + CHUNK, len(data))
     except zlib.error as error:
         raise Damaged(str(error)) from None
     if not unpacker.eof:
         raise Damaged("member cut short")
+    raw = b"".join(parts)
     record, end = parse_record(raw)
     if end != len(raw):
         raise Damaged("more than one record in a member")
-    return record, len(data) - len(unpacker.unused_data)
+    return record, at - len(unpacker.unused_data)
 
 
-def salvage(data: bytes, window: int = 4 << 20):
+def salvage(data: bytes):
     """Yields ('record', offset, end, record) and ('gap', offset, end, reason), covering every byte."""
     packed = data.startswith(b"\x1f\x8b") or MEMBER in data and not data.startswith(b"WARC/")
-    mark, one = (MEMBER, _member_in_window(window)) if packed else (b"WARC/1.", parse_record)
+    mark, one = (MEMBER, member_at) if packed else (b"WARC/1.", parse_record)
     at = 0
     while at < len(data):
         try:
@@ -133,22 +137,6 @@ def salvage(data: bytes, window: int = 4 << 20):
         yield "gap", begin, at, reason
 
 
-def _member_in_window(window: int):
-    """Reads a member from a bounded piece of the file first; a longer member gets the rest."""
-
-    def read(data: bytes, at: int):
-        piece = data[at : at + window]
-        try:
-            record, end = member_at(piece, 0)
-            return record, at + end
-        except Damaged:
-            if at + window >= len(data) or not data.startswith(MEMBER, at):
-                raise
-            return member_at(data, at)
-
-    return read
-
-
 def link_revisits(pages: DataFrame, min_bytes: int = 0, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """(page_id, url, payload, refers_to). Only pages whose digest may repeat are shuffled.
 
@@ -158,6 +146,7 @@ def link_revisits(pages: DataFrame, min_bytes: int = 0, id_col: str = "page_id",
     light = pages.select(F.col(id_col).cast("bigint").alias("page_id"), F.coalesce(F.col(url_col).cast("string"), F.lit("")).alias("url"), F.coalesce(F.col(html_col).cast("string"), F.lit("")).alias("payload"))
     light = light.withColumn("sha", F.unhex(F.sha1(F.col("payload").cast("binary"))))
     firsts = light.where(F.octet_length("payload") >= min_bytes).groupBy("sha").agg(F.min("page_id").alias("first"), F.count(F.lit(1)).alias("n")).where("n > 1").drop("n")
+    firsts = keep(firsts, "first-pages")  # stored, so that the rows of a hot payload are split in the join
     packed = bit_filter(firsts, "sha")
     bits = len(packed) * 8
     slot = F.pmod(F.xxhash64("sha"), F.lit(bits))
@@ -209,10 +198,9 @@ def _rows(listing: DataFrame, make, schema: str, names: list[str]) -> DataFrame:
     def work(batches):
         for b in batches:
             for path in b.column(0).to_pylist():
-                rows = [make(path, x) for x in salvage(get_blob(path))]
-                rows = [r for r in rows if r is not None]
-                if rows:
-                    yield pa.RecordBatch.from_pylist([dict(zip(names, r)) for r in rows], types)
+                found = filter(None, (make(path, x) for x in salvage(get_blob(path))))
+                while rows := list(islice(found, ROWS)):
+                    yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(zip(*rows), types)], names)
 
     probe = listing.sparkSession.createDataFrame([], schema)
     kinds = {"bigint": pa.int64(), "string": pa.string(), "binary": pa.binary()}
