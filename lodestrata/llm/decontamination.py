@@ -7,7 +7,8 @@ verified exactly. Items go to the executors in blocks of at most BLOCK_BYTES of
 so what is broadcast is bounded whatever the size of the benchmark.
 
 Null and empty texts contain nothing; null and empty items are not searched. Equal items are all reported.
-Rows of equal doc_id are searched one by one. Empty tables give empty results.
+Rows of equal doc_id are searched one by one; those without doc_id are searched too and give rows without it, but
+drop_contaminated, which drops by doc_id, keeps them. Empty tables give empty results.
 """
 
 from __future__ import annotations

@@ -2,7 +2,8 @@
 
 Native DataFrame code only. Texts are equal when they are identical after lower-casing A-Z; null counts
 as empty, so null and empty texts form one group. Of equal texts the row with the largest doc_id stays;
-if one doc_id is given several times, its rows share one decision. An empty table gives an empty result.
+if one doc_id is given several times, its rows share one decision. A row without doc_id gives way to equal rows
+that have one; where no equal has one, all stay (keep_id is null). An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -50,8 +51,14 @@ def exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "t
 
 def drop_exact_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """The documents without those that have a later equal, with the columns they came with."""
-    losers = exact_duplicates(docs, id_col, text_col).where("doc_id <> keep_id").select(F.col("doc_id").alias("loser_id")).distinct()
-    return docs.join(losers, docs[id_col].cast("bigint") == losers["loser_id"], "left_anti")
+    found = exact_duplicates(docs, id_col, text_col)
+    losers = found.where("doc_id <> keep_id").select(F.col("doc_id").alias("loser_id")).distinct()
+    out = docs.join(losers, docs[id_col].cast("bigint") == losers["loser_id"], "left_anti")
+    nameless = found.where("doc_id is null and keep_id is not null").select(F.col("text_sha256").alias("loser_sha")).distinct()
+    if nameless.isEmpty():
+        return out
+    sha = F.sha2(ascii_lower(out[text_col]), 256)
+    return out.join(nameless, out[id_col].isNull() & (sha == nameless["loser_sha"]), "left_anti")
 
 
 def digest(docs: DataFrame) -> DataFrame:
@@ -60,4 +67,4 @@ def digest(docs: DataFrame) -> DataFrame:
     found = keep(groups(refine(docs)), "equal-groups")  # stored, so that a hot group is split in the join
     size = F.coalesce("group_size", F.lit(1).cast("bigint"))
     keep_id = F.coalesce("keep_id", "doc_id")
-    return every.join(found, "text_sha256", "left").select("doc_id", keep_id.alias("keep_id"), size.alias("group_size"), (F.col("doc_id") == keep_id).alias("kept"), "text_sha256")
+    return every.join(found, "text_sha256", "left").select("doc_id", keep_id.alias("keep_id"), size.alias("group_size"), F.col("doc_id").eqNullSafe(keep_id).alias("kept"), "text_sha256")

@@ -12,7 +12,8 @@ HELD_OUT_FOLD, FOLDS = 0, 5
 
 
 def held_out(doc_id):
-    return F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(FOLDS)) == HELD_OUT_FOLD
+    """Is the document of the held-out fold? One without doc_id isn't."""
+    return F.coalesce(F.pmod(F.crc32(doc_id.cast("string").cast("binary")), F.lit(FOLDS)) == HELD_OUT_FOLD, F.lit(False))
 
 
 def labelled(labels: DataFrame, label: str) -> DataFrame:

@@ -10,7 +10,7 @@ Keys with dots in them are found in parts of 16 characters or more. Of name=valu
 (and the name, if long enough with a digit); a run whose parts are too short stays one candidate.
 
 Null and empty texts have no findings. The same candidate twice in a text gives two rows (by position).
-Rows of equal doc_id are scanned one by one. Empty tables give empty results.
+Rows of equal doc_id, and those without one, are scanned one by one. Empty tables give empty results.
 """
 
 from __future__ import annotations

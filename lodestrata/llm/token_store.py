@@ -6,7 +6,8 @@ stretch of 64 ids can be decoded alone; decoding runs all stretches side by side
 Files are named by the range and position of their first document: their order is that of doc_id.
 
 Null and empty texts are documents with the end id alone. Rows of the same doc_id are kept, next to each
-other. An empty table gives no files and an empty result.
+other. Rows without doc_id come last; the files note them as NO_ID, which is no doc_id for others. An empty
+table gives no files and an empty result.
 """
 
 from __future__ import annotations
@@ -26,6 +27,7 @@ from .tokens import encoder
 
 END_ID, EVERY, MAX_BITS, BLOCK_IDS = 0, 64, 18, 1 << 20
 MAGIC = b"HUFIDS01"
+NO_ID = (1 << 63) - 1
 
 
 def tokenizer_path(name: str = "byte_bpe_50k.json") -> str:
@@ -150,7 +152,8 @@ def tokenize(docs: DataFrame, path: str, end_id: int = END_ID) -> DataFrame:
     """Stored rows (part, pos, doc_id, n_tokens, ids) in ranges of doc_id; pos: ids before it in its range."""
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
-    ranged = texts(docs).repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
+    own = texts(docs).select(F.coalesce("doc_id", F.lit(NO_ID)).alias("doc_id"), "text")
+    ranged = own.repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
 
     def work(batches):
         part, pos = TaskContext.get().partitionId(), 0
@@ -260,7 +263,7 @@ def read(listing: DataFrame, with_ids: bool = False) -> DataFrame:
                     ends = np.cumsum(sizes)
                     raw = ids.astype("<u4").tobytes()
                     parts = [raw[4 * (e - s) : 4 * e] for s, e in zip(sizes.tolist(), ends.tolist())]
-                    columns = [pa.array(docs, pa.int64()), pa.array(before + ends - sizes, pa.int64()), pa.array(sizes, pa.int64()), pa.array([zlib.crc32(x) for x in parts], pa.int64())]
+                    columns = [pa.array(docs, pa.int64(), mask=docs == NO_ID), pa.array(before + ends - sizes, pa.int64()), pa.array(sizes, pa.int64()), pa.array([zlib.crc32(x) for x in parts], pa.int64())]
                     yield pa.RecordBatch.from_arrays(columns + ([pa.array(parts, pa.binary())] if with_ids else []), ["doc_id", "start", "n_tokens", "ids_crc32"] + ["ids"] * with_ids)
 
     return listing.select("path").repartition(n, "path").mapInArrow(work, "doc_id bigint, start bigint, n_tokens bigint, ids_crc32 bigint" + ", ids binary" * with_ids)

@@ -11,7 +11,7 @@ import re
 
 import numpy as np
 
-CHUNK_LIMIT = 1_200_000  # cached chunks; about 200 bytes each
+CHUNK_LIMIT = 1_000_000  # cached chunks; about 200 bytes each
 MARKS = '.,!?;:*%$&#|()[]{}-_=+/"'
 _TWO_SPACES = re.compile(r"\s\s")
 _ODD = re.compile("[\x02-\x04\x1c-\x1f\x85]")
