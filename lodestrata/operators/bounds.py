@@ -38,6 +38,50 @@ def child_bounds_column(head_support: Column, tail_supports: Column) -> Column:
     return F.transform(F.sequence(F.lit(1), F.size(drops)), lambda p: head_support - F.aggregate(F.slice(drops, p, F.size(drops)), F.lit(0).cast("bigint"), lambda a, x: a + x))
 
 
+class Level:
+    """Sets of one length with lower and upper bounds of their supports, looked up many at a time."""
+
+    def __init__(self, sets: list[tuple[int, ...]], lower: dict, upper: dict, k: int):
+        self.rows = np.array(sets, np.int64).reshape(-1, k)
+        keys = self._keys(self.rows)
+        order = np.argsort(keys, kind="stable")
+        self.rows, self.keys = self.rows[order], keys[order]
+        self.lower = np.array([lower[s] for s in sets], np.int64)[order]
+        self.upper = np.array([upper[s] for s in sets], np.int64)[order]
+
+    @staticmethod
+    def _keys(rows: np.ndarray) -> np.ndarray:
+        key = np.zeros(len(rows), np.uint64)
+        for column in rows.T:
+            key = (key ^ column.astype(np.uint64)) * np.uint64(0x9E3779B97F4A7C15)
+            key ^= key >> np.uint64(29)
+        return key
+
+    def find(self, rows: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Places of the sets, and whether they are there; keys only lead to a set, which is then compared."""
+        if not len(self.keys):
+            return np.zeros(len(rows), np.int64), np.zeros(len(rows), bool)
+        at = np.minimum(np.searchsorted(self.keys, self._keys(rows)), len(self.keys) - 1)
+        return at, (self.rows[at] == rows).all(1)
+
+
+def level_bounds(candidates: list[tuple[int, ...]], level: Level, below: Level) -> tuple[np.ndarray, np.ndarray]:
+    """bound_support for all candidates of a length, from the two levels below: a few array operations per pair of items."""
+    sets = np.array(candidates, np.int64)
+    m, k = sets.shape
+    keep = [np.delete(np.arange(k), j) for j in range(k)]
+    found = [level.find(sets[:, c]) for c in keep]
+    lower = [np.where(ok, level.lower[at], -(1 << 62)) for at, ok in found]
+    most = np.full(m, np.iinfo(np.int64).max)
+    for at, ok in found:
+        most = np.where(ok, np.minimum(most, level.upper[at]), most)
+    best = np.zeros(m, np.int64)
+    for i, j in combinations(range(k), 2):
+        at, ok = below.find(np.delete(sets, (i, j), axis=1))
+        best = np.maximum(best, np.where(ok, lower[i] + lower[j] - below.upper[at], 0))
+    return best, np.where(most == np.iinfo(np.int64).max, 0, most)
+
+
 def bound_support(itemset: tuple[int, ...], lower: dict, upper: dict) -> tuple[int, int]:
     """(lower, upper) bound of a set of at least two items, from bounds of its subsets with one and two items less.
 

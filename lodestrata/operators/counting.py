@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..model import Node, TooManyPatterns
 
-SLICE_BYTES, MAX_BROADCAST, VECTOR = 64 << 20, 512 << 20, 4096
+SLICE_BYTES, MAX_BROADCAST, VECTOR, SALTS = 64 << 20, 512 << 20, 4096, 256
 
 
 class Flat:
@@ -125,7 +125,9 @@ def count_nodes(blocks: DataFrame, nodes: list, with_full: bool = True) -> tuple
 
     partial = blocks.mapInArrow(work, "part int, at bigint, counts array<bigint>")
     added = F.aggregate(F.collect_list("counts"), F.array().cast("array<bigint>"), lambda a, x: F.when(F.size(a) == 0, x).otherwise(F.zip_with(a, x, lambda p, q: p + q)))
-    rows = partial.groupBy("part", "at").agg(added.alias("counts")).collect()  # as large as the frontier
+    # in two levels, so that no group gathers the vectors of all tasks
+    some = partial.withColumn("salt", F.pmod(F.spark_partition_id(), F.lit(SALTS))).groupBy("part", "at", "salt").agg(added.alias("counts"))
+    rows = some.groupBy("part", "at").agg(added.alias("counts")).collect()  # as large as the frontier
     sums = [np.zeros(s.n_counters, np.int64) for s in slices]
     for r in rows:
         sums[r["part"]][r["at"] : r["at"] + len(r["counts"])] = r["counts"]
@@ -153,7 +155,7 @@ def count_pairs(blocks: DataFrame, n_items: int) -> list[np.ndarray]:
     return tails
 
 
-def count_frontier(rows: DataFrame, frontier: DataFrame, salt: int = 8) -> DataFrame:
+def count_frontier(rows: DataFrame, frontier: DataFrame, with_full: bool = True, salt: int = 8) -> DataFrame:
     """Join plan: rows (items, weight) and a FRONTIER frame -> COUNTS, without broadcast.
 
     A row meets the nodes whose first head item it has. Hot first items are salted: rows are dealt to
@@ -169,7 +171,7 @@ def count_frontier(rows: DataFrame, frontier: DataFrame, salt: int = 8) -> DataF
     counts = hits.groupBy("head", "item").agg(F.sum("weight").alias("s")).groupBy("head").agg(F.map_from_entries(F.collect_list(F.struct("item", "s"))).alias("m"))
     zero = F.lit(0).cast("bigint")
     looked = F.transform("tail", lambda x: F.coalesce(F.try_element_at("m", x), zero))
-    return frontier.join(counts, "head", "left").select("head", "tail", "head_support", F.when(F.col("m").isNull(), F.transform("tail", lambda x: zero)).otherwise(looked).alias("tail_supports"), F.coalesce(F.try_element_at("m", F.lit(-1)), zero).alias("full_support"))
+    return frontier.join(counts, "head", "left").select("head", "tail", "head_support", F.when(F.col("m").isNull(), F.transform("tail", lambda x: zero)).otherwise(looked).alias("tail_supports"), (F.coalesce(F.try_element_at("m", F.lit(-1)), zero) if with_full else F.lit(None).cast("bigint")).alias("full_support"))
 
 
 def as_frontier(spark, nodes: list[Node]) -> DataFrame:

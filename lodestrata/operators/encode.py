@@ -12,6 +12,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import absolute_minsup
+from ..sources.tables import stored
 
 MAX_ITEMS = 200_000
 BLOCK_ROWS, BLOCK_CELLS = 32_768, 1 << 25
@@ -19,9 +20,8 @@ BLOCK_ROWS, BLOCK_CELLS = 32_768, 1 << 25
 
 @dataclass
 class Encoded:
-    """Persisted transactions of the frequent items, in both layouts, and the dictionary in rank order."""
+    """The bitmap blocks of the frequent items, persisted or stored, and the dictionary in rank order."""
 
-    sets: DataFrame
     blocks: DataFrame
     labels: list[str]
     supports: list[int]
@@ -29,22 +29,23 @@ class Encoded:
     minsup: int
 
     def rows(self) -> DataFrame:
-        """(items array<int> ascending, weight) for the join plan."""
-        labels = pa.array(self.labels, pa.string())
+        """(items array<int> ascending, weight) for the join plan, unpacked from the blocks."""
 
         def work(batches):
             for b in batches:
-                rank, row = _ranks(b, labels)
-                order = np.lexsort((rank, row))
-                sizes = np.bincount(row, minlength=len(b))
-                items = pa.ListArray.from_arrays(pa.array(np.concatenate([[0], np.cumsum(sizes)]), pa.int32()), pa.array(rank[order], pa.int32()))
-                yield pa.RecordBatch.from_arrays([items, b.column(1)], ["items", "weight"])
+                for n, ids, bits, weights in zip(*(b.column(k).to_pylist() for k in range(4))):
+                    ids = np.frombuffer(ids, "<i4")
+                    cells = np.unpackbits(np.frombuffer(bits, np.uint8).reshape(len(ids), -1), axis=1, bitorder="little")[:, :n] if len(ids) else np.zeros((0, n), np.uint8)
+                    row, item = np.nonzero(cells.T)
+                    ends = np.cumsum(np.bincount(row, minlength=n))
+                    items = pa.ListArray.from_arrays(pa.array(np.append(0, ends), pa.int32()), pa.array(ids[item], pa.int32()))
+                    weight = np.frombuffer(weights, "<i8") if weights else np.ones(n, np.int64)
+                    yield pa.RecordBatch.from_arrays([items, pa.array(weight)], ["items", "weight"])
 
-        return self.sets.select("items", "weight").mapInArrow(work, "items array<int>, weight bigint").where(F.size("items") > 0)
+        return self.blocks.mapInArrow(work, "items array<int>, weight bigint").where(F.size("items") > 0)
 
     def release(self) -> None:
         self.blocks.unpersist()
-        self.sets.unpersist()
 
 
 def _ranks(batch: pa.RecordBatch, labels: pa.Array) -> tuple[np.ndarray, np.ndarray]:
@@ -60,10 +61,12 @@ def _ranks(batch: pa.RecordBatch, labels: pa.Array) -> tuple[np.ndarray, np.ndar
 def item_sets(tx: DataFrame, collapse: bool = False) -> DataFrame:
     """(items array<string>, weight): one row per transaction, or per distinct one with collapse.
 
-    tx: (tid, item) rows, or ready sets in a column `items` (no shuffle then).
+    tx: (tid, item) rows, or ready sets in a column `items` (no shuffle then; a column marked as sets by
+    its itemizer is not made distinct again).
     """
     if "items" in tx.columns:
-        sets = tx.select(F.filter(F.array_distinct("items"), lambda x: x.isNotNull() & (x != "")).alias("items")).where(F.size("items") > 0)
+        items = F.col("items") if tx.schema["items"].metadata.get("sets") else F.filter(F.array_distinct("items"), lambda x: x.isNotNull() & (x != ""))
+        sets = tx.select(items.alias("items")).where(F.size("items") > 0)
     else:
         sets = tx.groupBy("tid").agg(F.collect_set("item").alias("items"))
     if collapse:
@@ -71,11 +74,18 @@ def item_sets(tx: DataFrame, collapse: bool = False) -> DataFrame:
     return sets.select("items", F.lit(1).cast("bigint").alias("weight"))
 
 
+def item_counts(sets: DataFrame) -> DataFrame:
+    """(item, support) of every item, and the number of transactions under the null item; one scan."""
+    items = F.explode(F.concat("items", F.array(F.lit(None).cast("string"))))
+    return sets.select(items.alias("item"), "weight").groupBy("item").agg(F.sum("weight").alias("support"))
+
+
 def scan_items(sets: DataFrame, minsup: float | int) -> tuple[list[tuple[str, int]], int, int]:
-    """Frequent items with their supports, the number of transactions, and the absolute minsup."""
-    n = int(sets.agg(F.sum("weight")).first()[0] or 0)
+    """Frequent items with their supports, the number of transactions, and the absolute minsup; sets are read once."""
+    counts = stored(item_counts(sets), "items")  # a row per item
+    n = int(counts.where("item is null").agg(F.sum("support")).first()[0] or 0)
     least = absolute_minsup(minsup, n) if n or not isinstance(minsup, int) else max(1, minsup)
-    rows = sets.select(F.explode("items").alias("item"), "weight").groupBy("item").agg(F.sum("weight").alias("support")).where(F.col("support") >= least).limit(MAX_ITEMS + 1).collect()
+    rows = counts.where("item is not null").where(F.col("support") >= least).limit(MAX_ITEMS + 1).collect()
     if len(rows) > MAX_ITEMS:
         raise ValueError(f"more than {MAX_ITEMS} frequent items; raise minsup")
     return [(r["item"], r["support"]) for r in rows], n, least
@@ -123,8 +133,14 @@ def to_blocks(sets: DataFrame, labels: list[str]) -> DataFrame:
 
 
 def encode(tx: DataFrame, minsup: float | int, order: str = "support", collapse: bool = False, store: str | None = None) -> Encoded:
-    """Pass 1. Sets and blocks are persisted (or blocks are stored under `store`) for the later passes."""
-    sets = item_sets(tx, collapse).persist(StorageLevel.MEMORY_AND_DISK)
+    """Pass 1. Blocks are persisted (or stored under `store`) for the later passes.
+
+    Ready sets are read twice, for the counts and for the blocks; sets that a shuffle makes are persisted in between.
+    """
+    sets = item_sets(tx, collapse)
+    shuffled = collapse or "items" not in tx.columns
+    if shuffled:
+        sets = sets.persist(StorageLevel.MEMORY_AND_DISK)
     items, n, least = scan_items(sets, minsup)
     ranked = rank_items(items, order)
     blocks = to_blocks(sets, [x for x, _ in ranked])
@@ -133,4 +149,7 @@ def encode(tx: DataFrame, minsup: float | int, order: str = "support", collapse:
         blocks = tx.sparkSession.read.parquet(f"{store}/blocks")
     else:
         blocks = blocks.persist(StorageLevel.MEMORY_AND_DISK)
-    return Encoded(sets, blocks, [x for x, _ in ranked], [s for _, s in ranked], n, least)
+        blocks.count()
+    if shuffled:
+        sets.unpersist()
+    return Encoded(blocks, [x for x, _ in ranked], [s for _, s in ranked], n, least)

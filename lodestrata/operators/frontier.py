@@ -47,10 +47,14 @@ def split_closed(counts: DataFrame, minsup: int) -> tuple[DataFrame, DataFrame]:
     return counts.where(closed), counts.where(~closed)
 
 
-def expand_frame(counts: DataFrame, minsup: int, bounds: bool = True) -> tuple[DataFrame, DataFrame]:
-    """COUNTS -> (child FRONTIER, found sets (itemset, support_lb, exact)); arrays only, no shuffle."""
+def expand_frame(counts: DataFrame, minsup: int, bounds: bool = True, order: str = "dynamic") -> tuple[DataFrame, DataFrame]:
+    """COUNTS -> (child FRONTIER, found sets (itemset, support_lb, exact)); arrays only, no shuffle.
+
+    Tails are ordered by support with their head (ties by rank) if 'dynamic', else by rank.
+    """
     pairs = F.filter(F.arrays_zip(F.col("tail_supports").alias("s"), F.col("tail").alias("i")), lambda x: x["s"] >= minsup)
-    kept = counts.select("head", "head_support", F.array_sort(pairs).alias("kept"))
+    in_order = F.array_sort(pairs) if order == "dynamic" else F.transform(F.array_sort(F.transform(pairs, lambda x: F.struct(x["i"].alias("i"), x["s"].alias("s")))), lambda x: F.struct(x["s"].alias("s"), x["i"].alias("i")))
+    kept = counts.select("head", "head_support", in_order.alias("kept"))
     kept = kept.withColumn("n", F.size("kept"))
     # bound of the child at p: head support minus all drops from p on; built from the right end
     walk = F.aggregate(

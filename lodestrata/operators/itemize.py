@@ -26,7 +26,7 @@ def itemize_attributes(df: DataFrame, tid: str, cols: dict[str, Column] | list[s
 
 def record_sets(df: DataFrame, cols: dict[str, Column]) -> DataFrame:
     """(items): the 'name=value' items of each record as an array; no row ids and no shuffle. Nulls are left out."""
-    return df.select(F.array_compact(F.array(*(F.concat(F.lit(f"{n}="), c.cast("string")) for n, c in cols.items()))).alias("items"))
+    return df.select(F.array_compact(F.array(*(F.concat(F.lit(f"{n}="), c.cast("string")) for n, c in cols.items()))).alias("items", metadata={"sets": True}))
 
 
 def itemize_history(df: DataFrame, owner: str, item: str, when: str | None = None, since=None, until=None) -> DataFrame:

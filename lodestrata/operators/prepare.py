@@ -6,6 +6,8 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from ..model import absolute_minsup
+from ..sources.tables import stored
+from .encode import item_counts, item_sets
 
 
 def n_transactions(tx: DataFrame) -> int:
@@ -33,11 +35,10 @@ def drop_common_items(tx: DataFrame, max_support: float = 0.8) -> DataFrame:
     Sets are filtered in place: there are at most average width / share such items, so the list is short.
     """
     if "items" in tx.columns:
-        once = tx.select(F.array_distinct("items").alias("items"))
-        counts = once.select(F.explode("items").alias("item")).groupBy("item").agg(F.count(F.lit(1)).alias("support"))
-        limit = absolute_minsup(max_support, once.where(F.size("items") > 0).count())
-        often = [r["item"] for r in counts.where(F.col("support") >= limit).collect()]
-        return tx.withColumn("items", F.array_except("items", F.array(*map(F.lit, often)).cast("array<string>")))
+        counts = stored(item_counts(item_sets(tx)), "items")
+        limit = absolute_minsup(max_support, int(counts.where("item is null").agg(F.sum("support")).first()[0] or 0))
+        often = F.array(*(F.lit(r["item"]) for r in counts.where("item is not null").where(F.col("support") >= limit).collect())).cast("array<string>")
+        return tx.select(*(c for c in tx.columns if c != "items"), F.array_except("items", often).alias("items", metadata={"sets": True}))
     limit = absolute_minsup(max_support, n_transactions(tx))
     common = item_supports(tx).where(F.col("support") >= limit).select("item")  # at most avg width / share items
     return tx.join(F.broadcast(common), "item", "left_anti")
@@ -82,6 +83,11 @@ def bin_quantile(df: DataFrame, column: str, parts: int, accuracy: int = 10_000)
 
 def describe_transactions(tx: DataFrame) -> DataFrame:
     """One row: records, avg_width (2 decimals), max_width, domain."""
+    if "items" in tx.columns:
+        sets = tx.select("items") if tx.schema["items"].metadata.get("sets") else item_sets(tx).select("items")
+        sets = sets.where(F.size("items") > 0)
+        shape = sets.agg(F.count(F.lit(1)).alias("records"), F.round(F.avg(F.size("items")), 2).alias("avg_width"), F.max(F.size("items")).cast("bigint").alias("max_width"))
+        return shape.crossJoin(sets.select(F.explode("items").alias("item")).distinct().agg(F.count(F.lit(1)).alias("domain")))
     widths = tx.groupBy("tid").agg(F.count(F.lit(1)).alias("w")).agg(F.count(F.lit(1)).alias("records"), F.round(F.avg("w"), 2).alias("avg_width"), F.max("w").alias("max_width"))
     return widths.crossJoin(tx.select("item").distinct().agg(F.count(F.lit(1)).alias("domain")))  # one row each
 

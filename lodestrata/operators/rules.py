@@ -54,6 +54,11 @@ def all_frequent(tx: DataFrame, result: MiningResult, limit: int = 500_000) -> D
 
 def rules_from_nodes(result: MiningResult, min_confidence: float) -> DataFrame:
     """Rules head -> tail item from counts made on the way (mine with keep_counts=True); free but incomplete."""
+    if (counts := getattr(result, "counts", None)) is not None:
+        pairs = counts.select("head", "head_support", F.explode(F.arrays_zip("tail", "tail_supports")).alias("x")).select("head", "head_support", F.array("x.tail").alias("item"), F.col("x.tail_supports").alias("support"))
+        good = pairs.where((F.col("support") >= result.minsup) & (F.col("support") >= min_confidence * F.col("head_support")))
+        heads, items = result.texts(good, "head").withColumnRenamed("text", "antecedent"), result.texts(good, "item").withColumnRenamed("text", "consequent")
+        return good.join(heads, "head").join(items, "item").select("antecedent", "consequent", "support", (F.col("support") / F.col("head_support")).alias("confidence"), F.lit(None).cast("double").alias("lift"))
     rows = []
     for node, counts in result.node_counts:
         for item, s in zip(node.tail, counts):

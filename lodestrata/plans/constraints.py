@@ -4,6 +4,9 @@ from __future__ import annotations
 
 from dataclasses import dataclass, field
 
+from pyspark.sql import Column
+from pyspark.sql import functions as F
+
 
 class Constraint:
     """exclude(label): leave an item out of the domain. prune_node(labels of the long set, head size): drop a
@@ -19,6 +22,10 @@ class Constraint:
     def prune_itemset(self, labels: list[str]) -> bool:
         return False
 
+    def keeps(self, items: Column, rank: dict[str, int]) -> Column | None:
+        """For searches in frames: the sets, and the nodes by their long set, that stay. None: the constraint has no such form."""
+        return None
+
 
 @dataclass
 class MinLength(Constraint):
@@ -29,6 +36,9 @@ class MinLength(Constraint):
 
     prune_itemset = prune_node
 
+    def keeps(self, items, rank):
+        return F.size(items) >= self.k
+
 
 @dataclass
 class MustContain(Constraint):
@@ -39,6 +49,11 @@ class MustContain(Constraint):
 
     prune_itemset = prune_node
 
+    def keeps(self, items, rank):
+        if not set(self.items) <= set(rank):
+            return F.lit(False)
+        return F.size(F.array_except(F.array(*(F.lit(rank[x]) for x in self.items)).cast("array<int>"), items)) == 0
+
 
 @dataclass
 class Exclude(Constraint):
@@ -47,6 +62,9 @@ class Exclude(Constraint):
     def exclude(self, label):
         return label in self.items
 
+    def keeps(self, items, rank):
+        return F.lit(True)  # such items are no part of the domain
+
 
 @dataclass
 class LongestLevels(Constraint):
@@ -56,3 +74,6 @@ class LongestLevels(Constraint):
     """
 
     k: int = 1
+
+    def keeps(self, items, rank):
+        return F.lit(True)  # the search itself compares lengths after each pass

@@ -4,12 +4,16 @@ from __future__ import annotations
 
 import pandas as pd
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..model import Node, absolute_minsup
 from ..operators.antichain import Cover, maximal_sets
 from ..operators.frontier import expand, seed_nodes
 
 
+LOCAL_ROWS = 1_000_000
+
+
 def mine_local(sets: list[set[str]], minsup: float | int, bounds: bool = True) -> dict[tuple[str, ...], int]:
     """The lookahead search over transactions in memory: maximal sets with supports."""
     least = absolute_minsup(minsup, len(sets)) if sets else 1
@@ -46,10 +50,13 @@ def mine_local(sets: list[set[str]], minsup: float | int, bounds: bool = True) -
     return {tuple(sorted(labels[i] for i in s)): mask(s).bit_count() for s in known}
 
 
-def mine_per_group(tx: DataFrame, key: str, minsup: float | int) -> DataFrame:
-    """tx (key, tid, item) -> (key, itemset, n_items, support). A group must fit a task; use the miner on
-    its own for a group that doesn't."""
+def mine_per_group(tx: DataFrame, key: str, minsup: float | int, local_rows: int = LOCAL_ROWS) -> DataFrame:
+    """tx (key, tid, item) -> (key, itemset, n_items, support). Groups of at most `local_rows` rows are mined in a task
+    each; larger ones, of which there are at most all rows / `local_rows`, one after the other by the distributed search."""
+    from .lookahead import mine_maximal
+
     kind = tx.schema[key].dataType.simpleString()
+    large = [r[0] for r in tx.groupBy(key).count().where(F.col("count") > local_rows).select(key).collect()]
 
     def work(group: pd.DataFrame) -> pd.DataFrame:
         from .lookahead import set_text
@@ -58,4 +65,9 @@ def mine_per_group(tx: DataFrame, key: str, minsup: float | int) -> DataFrame:
         got = mine_local(sets, minsup)
         return pd.DataFrame([(group[key].iloc[0], set_text(list(s)), len(s), n) for s, n in got.items()], columns=[key, "itemset", "n_items", "support"])
 
-    return tx.groupBy(key).applyInPandas(work, f"`{key}` {kind}, itemset string, n_items bigint, support bigint")
+    rest = tx.where(~F.col(key).isin(large) | F.col(key).isNull()) if large else tx
+    out = rest.groupBy(key).applyInPandas(work, f"`{key}` {kind}, itemset string, n_items bigint, support bigint")
+    for value in large:
+        same = F.col(key).eqNullSafe(F.lit(value).cast(kind))
+        out = out.unionByName(mine_maximal(tx.where(same).select("tid", "item"), minsup).to_frame().select(F.lit(value).cast(kind).alias(key), "itemset", "n_items", "support"))
+    return out

@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 
 from ..model import Known, PassLog, TooManyPatterns
 from ..operators.antichain import maximal_sets
-from ..operators.bounds import bound_support
+from ..operators.bounds import Level, level_bounds
 from ..operators.counting import count_itemsets, count_nodes
 from ..operators.encode import encode
 from .lookahead import STATE_NODES, MiningResult
@@ -55,11 +55,12 @@ def mine_levelwise(tx: DataFrame, minsup, *, output: str = "all", bounds: bool =
             new_lower, new_upper = {}, {}
             if bounds and k > 2:
                 to_count = []
-                for c in candidates:
-                    lb, ub = bound_support(c, lower, upper)
-                    if lb >= data.minsup:
+                one, two = (Level(own, lower, upper, n) for own, n in (([s for s in lower if len(s) == k - 1], k - 1), ([s for s in lower if len(s) == k - 2], k - 2)))
+                lb, ub = level_bounds(candidates, one, two) if candidates else ((), ())
+                for c, low, high in zip(candidates, map(int, lb), map(int, ub)):
+                    if low >= data.minsup:
                         proven.append(c)
-                        new_lower[c], new_upper[c] = lb, ub
+                        new_lower[c], new_upper[c] = low, high
                     else:
                         to_count.append(c)
             supports: list[int] = []

@@ -1,14 +1,16 @@
 """The lookahead miner: all and only the maximal frequent itemsets; and its longest-only variant.
 
 Breadth-first over head/tail nodes. A pass counts the whole frontier in one scan. The search state depends on
-the number of patterns, not of rows: it is kept on the driver while it is small (STATE_NODES), and in frames
-that are written each pass beyond that (state='frames'). Both give the same sets.
+the number of patterns, not of rows: it is kept on the driver while it is small (STATE_NODES), or in tables
+that are written each pass, whatever their size (state='frames'). Both give the same sets and take the same options.
 """
 
 from __future__ import annotations
 
 import time
 from dataclasses import dataclass, field
+from functools import cached_property, reduce
+from operator import and_
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.errors import AnalysisException
@@ -19,7 +21,7 @@ from ..operators.antichain import Cover, drop_covered, maximal_only, maximal_set
 from ..operators.counting import as_frontier, count_frontier, count_nodes
 from ..operators.encode import Encoded, encode
 from ..operators.frontier import expand, expand_frame, seed_nodes, split_closed
-from ..sources.tables import load_state, save_state
+from ..sources.tables import load_state, save_state, stored
 from .constraints import Constraint, LongestLevels
 
 STATE_NODES = 2_000_000
@@ -53,6 +55,34 @@ class MiningResult:
         return self.log.total("nodes_counted")
 
 
+class FrameResult(MiningResult):
+    """A result whose sets stay in a frame (FREQUENT rows over ranks); `sets` collects them when it is asked for."""
+
+    def __init__(self, spark: SparkSession, data: Encoded, known: DataFrame, log: PassLog, passes: int, counts: DataFrame | None):
+        self.spark, self.labels, self.n, self.minsup = spark, data.labels, data.n, data.minsup
+        self.known, self.log, self.passes, self.counts, self.node_counts = known, log, passes, counts, []
+
+    @cached_property
+    def sets(self) -> dict[tuple[int, ...], Known]:
+        return {tuple(r["itemset"]): Known(r["support"], r["support_lb"], r["proof"], r["found_pass"]) for r in self.known.collect()}
+
+    @property
+    def longest(self) -> int:
+        return self.known.agg(F.max(F.size("itemset"))).first()[0] or 0
+
+    def dictionary(self) -> DataFrame:
+        return self.spark.createDataFrame([(k, set_text([x])) for k, x in enumerate(self.labels)], "rank int, label string")
+
+    def texts(self, sets: DataFrame, column: str) -> DataFrame:
+        """Distinct rows (column, text) of an array column of ranks."""
+        once = sets.select(column).distinct()
+        named = once.select(column, F.explode(column).alias("rank")).join(self.dictionary(), "rank")
+        return named.groupBy(column).agg(F.array_join(F.array_sort(F.collect_list("label")), ",").alias("text"))
+
+    def to_frame(self) -> DataFrame:
+        return self.known.join(self.texts(self.known, "itemset"), "itemset").select(F.col("text").alias("itemset"), F.size("itemset").cast("bigint").alias("n_items"), "support")
+
+
 def set_text(labels: list[str]) -> str:
     return ",".join(x.replace("\\", "\\\\").replace(",", "\\,") for x in sorted(labels))
 
@@ -80,14 +110,17 @@ def mine_maximal(
 
     order: 'dynamic' | 'initial' | 'static'; bounds: stop expanding at the first child proven frequent;
     pass2: 'pairs' (long sets not counted) | 'full'; superset: 'own' | 'known' | 'both' | 'none';
-    state: 'driver' | 'frames'. run_dir: blocks are stored there, and frontier and known sets after each pass;
+    state: 'driver' | 'frames' (with every option; constraints need a frame form). run_dir: blocks are stored there, and frontier and known sets after each pass;
     with resume, a run over the same run_dir goes on after its last stored pass and reads no raw data.
     """
     spark = tx.sparkSession
     if longest_only:
         constraints = (*constraints, LongestLevels(1))
     saved = last_state(spark, run_dir) if run_dir and resume else None
+    if saved and state == "frames":
+        return _mine_frames(spark, saved[0], PassLog(), order, bounds, False, pass2, superset, exact_support, constraints, keep_counts, run_dir, saved[1:])
     if saved:
+        saved = (saved[0], *_collected(*saved[1:3]), saved[3])
         return _mine(spark, saved[0], PassLog(), order, bounds, False, pass2, superset, exact_support, constraints, max_nodes, keep_counts, run_dir, saved[1:])
     for c in constraints:
         drop = getattr(c, "items", None)
@@ -99,13 +132,13 @@ def mine_maximal(
     log.add("lookahead", itemsets_counted=len(data.labels), frequent_found=len(data.labels), physical_scans=1, seconds=time.time() - began)
     try:
         if state == "frames":
-            return _mine_frames(spark, data, log, bounds, superset, exact_support, max_nodes)
+            return _mine_frames(spark, data, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, keep_counts, run_dir, None)
         return _mine(spark, data, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, max_nodes, keep_counts, run_dir, None)
     finally:
         data.release()
 
 
-def last_state(spark: SparkSession, run_dir: str) -> tuple[Encoded, list[Node], dict, int] | None:
+def last_state(spark: SparkSession, run_dir: str) -> tuple[Encoded, DataFrame, DataFrame, int] | None:
     """(data, frontier, known sets, pass) of the last pass stored under run_dir."""
     found, k = None, 2
     while True:
@@ -118,9 +151,13 @@ def last_state(spark: SparkSession, run_dir: str) -> tuple[Encoded, list[Node],
         return None
     frontier, known, about, k = found
     blocks = spark.read.parquet(f"{run_dir}/blocks")
-    data = Encoded(blocks, blocks, about["labels"], about["supports"], about["n"], about["minsup"])
+    data = Encoded(blocks, about["labels"], about["supports"], about["n"], about["minsup"])
+    return data, frontier, known, k
+
+
+def _collected(frontier: DataFrame, known: DataFrame) -> tuple[list[Node], dict[tuple[int, ...], Known]]:
     nodes = [Node(tuple(r["head"]), tuple(r["tail"]), r["head_support"]) for r in frontier.collect()]
-    return data, nodes, {tuple(r["itemset"]): Known(r["support"], r["support_lb"], r["proof"], r["found_pass"]) for r in known.collect()}, k
+    return nodes, {tuple(r["itemset"]): Known(r["support"], r["support_lb"], r["proof"], r["found_pass"]) for r in known.collect()}
 
 
 def mine_longest(tx: DataFrame, minsup: float | int | str, **options) -> MiningResult:
@@ -209,37 +246,59 @@ def supports_of(data: Encoded, sets: list[tuple[int, ...]]) -> list[int]:
     return [int(t[0]) for t in tails]
 
 
-def _mine_frames(spark, data: Encoded, log, bounds, superset, exact_support, max_nodes) -> MiningResult:
-    """The same search with frontier and known sets in frames; each pass ends with one action.
+def _mine_frames(spark, data: Encoded, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, keep_counts, run_dir, saved) -> FrameResult:
+    """The same search with frontier and known sets in tables that are written each pass; no limit on either.
 
-    Counting is the join plan; frames are checkpointed if a checkpoint folder is set, else persisted.
+    Counting is the join plan. Without run_dir the tables lie in the shared folder.
     """
-    reliable = bool(spark.conf.get("spark.checkpoint.dir", None)) or bool(spark.sparkContext._jsc.sc().getCheckpointDir().isDefined())
-    cut = (lambda df: df.checkpoint()) if reliable else (lambda df: df.persist())
-    rows = data.rows().persist()
-    nodes, last = seed_nodes(data.supports)
-    first = [([*last], data.supports[-1], data.supports[-1], "item", 1)] if last else []
-    known = spark.createDataFrame(first, FREQUENT)
-    frontier, size, k = as_frontier(spark, nodes), len(nodes), 1
+    rank = {x: k for k, x in enumerate(data.labels)}
+    lacking = [c for c in constraints if c.keeps(F.col("x"), rank) is None]
+    if lacking:
+        raise ValueError(f"{lacking[0]} has no form for frames; use state='driver'")
+    wanted = lambda column: reduce(and_, (c.keeps(F.col(column), rank) for c in constraints), F.lit(True))
+    levels = min((c.k for c in constraints if isinstance(c, LongestLevels)), default=None)
+    about = {"labels": data.labels, "supports": data.supports, "n": data.n, "minsup": data.minsup}
+    rows = stored(data.rows(), "rows")
+    kept_counts = None
+    if saved:
+        frontier, known, k = saved
+    else:
+        nodes, last = seed_nodes(data.supports)
+        first = [([*last], data.supports[-1], data.supports[-1], "item", 1)] if last else []
+        if root_bounds and nodes:
+            nodes, (items, lower, exact), _ = expand(Node((), tuple(range(len(data.labels))), data.n), data.supports, data.minsup, data.labels, "initial", True)
+            first.append((sorted(items), lower if exact else None, lower, "counted" if exact else "bounded", 1))
+        known = spark.createDataFrame(first, FREQUENT).where(wanted("itemset"))
+        frontier, k = as_frontier(spark, nodes), 1
+    size = frontier.count()
     while size:
         k += 1
         began = time.time()
-        counts = cut(count_frontier(rows, frontier))
-        closed, open_ = split_closed(counts, data.minsup) if superset in ("own", "both") else (counts.limit(0), counts)
-        children, found = expand_frame(open_, data.minsup, bounds)
+        with_full = superset in ("own", "both") and not (k == 2 and pass2 == "pairs")
+        counts = stored(count_frontier(rows, frontier, with_full), "counts")
+        if keep_counts:
+            kept_counts = counts if kept_counts is None else kept_counts.unionByName(counts)
+        closed, open_ = split_closed(counts, data.minsup)
+        children, found = expand_frame(open_, data.minsup, bounds, order)
         more = closed.select(F.array_sort(F.concat("head", "tail")).alias("itemset"), F.col("full_support").alias("support"), F.col("full_support").alias("support_lb"), F.lit("counted").alias("proof"), F.lit(k).alias("found_pass"))
         hits = found.select("itemset", F.when(F.col("exact"), F.col("support_lb")).alias("support"), "support_lb", F.when(F.col("exact"), "counted").otherwise("bounded").alias("proof"), F.lit(k).alias("found_pass"))
-        known = cut(maximal_only(known.unionByName(more).unionByName(hits)))
-        frontier = cut(drop_covered(children, known) if superset in ("known", "both") else children)
-        log.add("lookahead", nodes_counted=size, physical_scans=1, known_rows=0, seconds=time.time() - began)
-        size = frontier.count()
-        if size > max_nodes:
-            raise TooManyPatterns(f"{size} nodes in pass {k + 1}; raise minsup")
-        log.rows[-1]["frontier_rows"] = size
-    got = {tuple(r["itemset"]): Known(r["support"], r["support_lb"], r["proof"], r["found_pass"]) for r in known.collect()}
+        learnt = stored(known.unionByName(more.unionByName(hits).where(wanted("itemset"))), "learnt")
+        nodes = children.withColumn("long", F.concat("head", "tail")).where(wanted("long"))
+        if levels:
+            least = (learnt.agg(F.max(F.size("itemset"))).first()[0] or 0) - levels + 1
+            learnt, nodes = learnt.where(F.size("itemset") >= least), nodes.where(F.size("long") >= least)
+        known = stored(maximal_only(learnt), "known")
+        nodes = nodes.drop("long")
+        frontier = stored(drop_covered(nodes, known) if superset in ("known", "both") else nodes, "frontier")
+        if run_dir:
+            save_state(run_dir, k, frontier, known, about)
+        seen = counts.agg(F.sum(F.size("tail") + int(with_full)).alias("sets")).first()["sets"]
+        left = frontier.count()
+        log.add("lookahead", nodes_counted=size, itemsets_counted=int(seen or 0), frequent_found=0, physical_scans=1, frontier_rows=left, known_rows=known.count(), seconds=time.time() - began)
+        size = left
     if exact_support:
-        open_sets = [s for s, v in got.items() if v.support is None]
-        for s, support in zip(open_sets, supports_of(data, open_sets) if open_sets else ()):
-            got[s].support = support
-    rows.unpersist()
-    return MiningResult(spark, data.labels, data.n, data.minsup, got, log, k)
+        whole = F.col("support").isNotNull()
+        asked = known.where(~whole).select(F.slice("itemset", F.lit(1), F.size("itemset") - 1).alias("head"), F.slice("itemset", -1, 1).alias("tail"), F.lit(0).cast("bigint").alias("head_support"), "itemset", "support_lb", "proof", "found_pass")
+        told = count_frontier(rows, asked.select("head", "tail", "head_support"), False).select("head", "tail", F.element_at("tail_supports", 1).alias("support"))
+        known = stored(known.where(whole).unionByName(asked.join(told, ["head", "tail"]).select("itemset", "support", "support_lb", "proof", "found_pass")), "known")
+    return FrameResult(spark, data, known, log, k, kept_counts)

@@ -75,8 +75,7 @@ def mine_two_way(tx: DataFrame, minsup, *, max_long_sets: int = 20_000, max_item
                 else:
                     bad.append(c)
             if long_sets is not None:
-                small = [b for b in bad if len(b) == k]
-                long_sets = split_long_sets(long_sets, small, max_long_sets)
+                long_sets = split_long_sets(long_sets, sorted(bad, key=len), max_long_sets)
             log.add("two-way", nodes_counted=len(open_), itemsets_counted=len(open_) + len(long_open), bounded_hits=long_hits, covered_nodes=len(hidden), frequent_found=len(found) + long_hits, physical_scans=1, frontier_rows=len(long_sets or ()), known_rows=len(known), seconds=time.time() - began)
             level = sorted(found + hidden)
         best = maximal_sets(known)

@@ -2,9 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
-
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -19,7 +16,7 @@ from .plans.levelwise import mine_levelwise
 from .plans.lookahead import mine_longest, mine_maximal
 from .plans.twoway import mine_two_way
 from .plans.workloads import WORKLOADS
-from .sources.tables import load_table
+from .sources.tables import load_table, shared_folder
 from .streaming import baskets as streams
 
 QUERIES: dict = {}
@@ -60,8 +57,7 @@ _SWITCHES = {
 }
 for _switch, _options in _SWITCHES.items():
     for _name, _w, _s in (("doc_traits_10", "doc_traits", "0.1"), ("order_pname_05", "order_pname", "0.005")):
-        if not (_switch == "joinplan" and _name == "order_pname_05"):
-            _add(f"mfi_{_switch}_{_name}", _mined(_w, _s, **_options), ORACLE_SQL[f"mfi_{_name}"])
+        _add(f"mfi_{_switch}_{_name}", _mined(_w, _s, **_options), ORACLE_SQL[f"mfi_{_name}"])
 
 for _name, _w, _s in (("doc_traits_10", "doc_traits", "0.1"), ("cust_brand_60", "cust_brand", "0.6"), ("census_20", "census", "0.2")):
     _add(f"levelwise_all_{_name}", _mined(_w, _s, mine_levelwise), oracle.patterns(_sql(_w), _s, "sup"))
@@ -70,6 +66,7 @@ for _name, _w, _s in (("doc_traits_10", "doc_traits", "0.1"), ("cust_brand_60",
     _add(f"levelwise_lb_mfi_{_name}", _mined(_w, _s, mine_levelwise, output="maximal", bounds=True), ORACLE_SQL[f"mfi_{_name}"])
     _add(f"two_way_mfi_{_name}", _mined(_w, _s, mine_two_way), ORACLE_SQL[f"mfi_{_name}"])
     _add(f"longest_{_name}", _mined(_w, _s, mine_longest), oracle.longest(_sql(_w), _s))
+_add("longest_frames_doc_traits_10", _mined("doc_traits", "0.1", mine_longest, state="frames"), oracle.longest(_sql("doc_traits"), "0.1"))
 _add("longest_doc_words_40", _mined("doc_words", "0.4", mine_longest), oracle.longest(_sql("doc_words"), "0.4"))
 
 _ALL = oracle.frequent_cte(_sql("doc_traits"), "0.1")
@@ -92,6 +89,14 @@ def _rules(s, d):
 
 
 _add("rules_complete_doc_traits_30", _rules, oracle.rules(_sql("doc_traits"), "0.3", 0.8))
+# the rules of the second pass: from each frequent item to those after it in rank
+_add(
+    "rules_nodes_frames_doc_traits_30",
+    lambda s, d: rules.rules_from_nodes(mine_maximal(WORKLOADS["doc_traits"].frame(s, d), "0.3", keep_counts=True, state="frames"), 0.8).where("not contains(antecedent, ',')").select("antecedent", "consequent", "support"),
+    f"""{oracle.frequent_cte(_sql('doc_traits'), '0.3')}, i AS (SELECT itemset AS item, support FROM sup WHERE k = 1)
+    SELECT a.item AS antecedent, b.item AS consequent, p.support FROM i a JOIN i b ON a.support < b.support OR a.support = b.support AND a.item < b.item
+    JOIN sup p ON p.k = 2 AND p.itemset = least(a.item, b.item) || chr(31) || greatest(a.item, b.item) WHERE p.support >= 0.8 * a.support""",
+)
 _add("rules_nodes_cust_brand_60", lambda s, d: rules.rules_from_nodes(mine_maximal(WORKLOADS["cust_brand"].frame(s, d), "0.6", keep_counts=True), 0.7).select("antecedent", "consequent", "support", "confidence"))
 _add("rules_sampled_doc_traits_30", lambda s, d: rules.rules_sampled(tx := WORKLOADS["doc_traits"].frame(s, d), mine_maximal(tx, "0.3"), 50))
 
@@ -116,6 +121,12 @@ def _bounds_valid(s, d):
 
 _add("bounds_valid_doc_words_40", _bounds_valid, "SELECT 'lower bound within [minsup, support]' AS invariant, true AS holds, true AS passes_bounded")
 _add("passlog_doc_words_40", lambda s, d: metrics.pass_log_frame(s, mine_maximal(WORKLOADS["doc_words"].frame(s, d), "0.4")).drop("seconds"))
+# what the first two passes count follows from the frequent items alone
+_add(
+    "passlog_start_doc_words_40",
+    lambda s, d: metrics.pass_log_frame(s, mine_maximal(WORKLOADS["doc_words"].frame(s, d), "0.4")).where('method = "lookahead" and pass <= 2').select("pass", "nodes_counted", "itemsets_counted", "physical_scans"),
+    f"{oracle.frequent_cte(_sql('doc_words'), '0.4')}, f AS (SELECT count(*) AS n FROM sup WHERE k = 1) SELECT 1 AS pass, 0 AS nodes_counted, n AS itemsets_counted, 1 AS physical_scans FROM f UNION ALL SELECT 2, n - 1, n * (n - 1) // 2, 1 FROM f WHERE n > 1",
+)
 
 
 def _certificates(s, d):
@@ -131,7 +142,7 @@ def _certificates(s, d):
 _add("certificates", _certificates, "SELECT unnest(['page_tags', 'doc_traits', 'planted_8']) AS workload, true AS antichain, true AS sound, true AS complete")
 _add("mfi_planted_8", _mined("planted_8", "0.08"), oracle.patterns(_sql("planted_8"), "0.08"))
 
-_SHAPES = ("doc_words", "conv_words", "page_tags", "cust_brand", "order_brand", "order_pname", "emb_signs", "user_hours", "cust_part")
+_SHAPES = ("census", "census_star", "doc_traits", "doc_words", "conv_words", "page_tags", "doc_letters", "cust_brand", "cust_pname", "order_brand", "order_pname", "emb_signs", "user_hours", "cust_part", "planted_8", "planted_15")
 
 
 def _shapes(s, d):
@@ -157,6 +168,7 @@ _add(
 )
 _add("constraint_minlen_doc_traits_10", _mined("doc_traits", "0.1", constraints=(MinLength(8),)), oracle.patterns(_sql("doc_traits"), "0.1", where="k >= 8"))
 _add("constraint_contains_doc_traits_10", _mined("doc_traits", "0.1", constraints=(MustContain(["quality=1"]),)), oracle.patterns(_sql("doc_traits"), "0.1", where="list_contains(string_split(itemset, chr(31)), 'quality=1')"))
+_add("constraint_frames_doc_traits_10", _mined("doc_traits", "0.1", state="frames", constraints=(MinLength(8), MustContain(["quality=1"]))), oracle.patterns(_sql("doc_traits"), "0.1", where="k >= 8 AND list_contains(string_split(itemset, chr(31)), 'quality=1')"))
 _add("constraint_exclude_doc_traits_10", _mined("doc_traits", "0.1", constraints=(Exclude(["newline=true", "toxic=0"]),)), oracle.patterns(f"SELECT tid, item FROM ({_sql('doc_traits')}) WHERE item NOT IN ('newline=true', 'toxic=0')", "0.1"))
 
 
@@ -220,27 +232,22 @@ _add("cover_order_brand_1", _cover, f"""{oracle.frequent_cte(_sql('order_brand')
 
 
 def _drift(s, d):
-    """Brand patterns of the orders of one year that are not patterns of the year before."""
+    """Product patterns of the orders of one year that are not patterns of the year before."""
     orders = load_table(s, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"))
     rows = load_table(s, d, "lineitem").join(load_table(s, d, "part"), F.col("l_partkey") == F.col("p_partkey")).join(orders, F.col("l_orderkey") == F.col("o_orderkey"))
-    years = [mine_maximal(rows.where(F.col("y") == y).select(F.col("l_orderkey").alias("tid"), F.col("p_brand").alias("item")).distinct(), "0.01").to_frame() for y in (1996, 1997)]
+    years = [mine_maximal(rows.where(F.col("y") == y).select(F.col("l_orderkey").alias("tid"), F.col("p_name").alias("item")).distinct(), "0.002").to_frame() for y in (1996, 1997)]
     return rules.pattern_diff(years[1], years[0])
 
 
 def _year(y: int) -> str:
-    return f"SELECT DISTINCT l_orderkey AS tid, p_brand AS item FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey WHERE year(o_orderdate) = {y}"
-
+    return f"SELECT DISTINCT l_orderkey AS tid, p_name AS item FROM lineitem JOIN part ON l_partkey = p_partkey JOIN orders ON l_orderkey = o_orderkey WHERE year(o_orderdate) = {y}"
 
-_add("pattern_drift_1997", _drift, f"SELECT * FROM ({oracle.patterns(_year(1997), '0.01')}) WHERE itemset NOT IN (SELECT itemset FROM ({oracle.patterns(_year(1996), '0.01')}))")
 
-
-def _shared(spark: SparkSession, tag: str) -> str:
-    base = spark.conf.get("spark.checkpoint.dir", None) or "file://" + tempfile.mkdtemp()
-    return f"{base.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+_add("pattern_drift_1997", _drift, f"SELECT * FROM ({oracle.patterns(_year(1997), '0.002')}) WHERE itemset NOT IN (SELECT itemset FROM ({oracle.patterns(_year(1996), '0.002')}))")
 
 
 def _sessions(s: SparkSession, d: str) -> DataFrame:
-    folder = _shared(s, "sessions")
+    folder = shared_folder(s, "sessions")
     stream = streams.basket_stream(streams.event_stream(s, f"{d}/events.parquet"), "user_id", "event_type", kind="session", size="30 minutes", watermark=None)
     streams.run_to_end(stream, lambda batch, k: batch.write.mode("overwrite").parquet(f"{folder}/out"), f"{folder}/state", "complete")
     return s.read.parquet(f"{folder}/out").select("user_id", F.unix_micros("begin").alias("begin_us"), F.array_join("items", ",").alias("items"), "n_events")
@@ -254,14 +261,24 @@ _add("stream_session_baskets", _sessions, """
 
 
 def _stream_mining(s: SparkSession, d: str) -> DataFrame:
-    folder = _shared(s, "stream-mining")
+    folder = shared_folder(s, "stream-mining")
     stream = streams.basket_stream(streams.event_stream(s, f"{d}/events.parquet"), "user_id", "event_type", kind="tumbling", size="1 day", watermark=None)
     streams.run_to_end(stream, streams.mine_each_batch("0.1", f"{folder}/out"), f"{folder}/state", "complete")
     return s.read.parquet(f"{folder}/out").select("itemset", "n_items", "support")
 
 
 _add("stream_mined_days", _stream_mining, oracle.patterns("SELECT DISTINCT user_id || '@' || CAST(ts AS DATE) AS tid, event_type AS item FROM events", "0.1"))
-_add("stream_batch_supports", lambda s, d: streams.stream_item_supports(WORKLOADS["user_hours"].frame(s, d)), f"SELECT item, count(*) AS support FROM ({_sql('user_hours')}) GROUP BY item")
+
+
+def _stream_supports(s: SparkSession, d: str) -> DataFrame:
+    """Running supports of event types per hour, read as a stream; the last state of each item is its support."""
+    folder = shared_folder(s, "stream-supports")
+    events = streams.event_stream(s, f"{d}/events.parquet").select(F.col("user_id").alias("tid"), F.concat("event_type", F.lit("@"), F.hour("ts").cast("string")).alias("item")).dropDuplicates(["tid", "item"])
+    streams.run_to_end(streams.stream_item_supports(events), lambda batch, k: batch.write.mode("overwrite").parquet(f"{folder}/batch={k}"), f"{folder}/state", "update")
+    return s.read.parquet(folder + "/batch=*").groupBy("item").agg(F.max("support").alias("support"))
+
+
+_add("stream_batch_supports", _stream_supports, f"SELECT item, count(*) AS support FROM ({_sql('user_hours')}) GROUP BY item")
 
 
 def _asof(s, d):

@@ -3,6 +3,8 @@
 from __future__ import annotations
 
 import json
+import tempfile
+import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -14,6 +16,24 @@ def load_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+_OWN_DIR: dict[str, str] = {}
+
+
+def shared_folder(spark: SparkSession, tag: str) -> str:
+    """A new folder that the driver and all executors see: under spark.checkpoint.dir; where that is unset, on one machine, a temporary one."""
+    base = spark.conf.get("spark.checkpoint.dir", None)
+    if not base:
+        base = _OWN_DIR.setdefault(spark.sparkContext.applicationId, "") or _OWN_DIR.__setitem__(spark.sparkContext.applicationId, "file://" + tempfile.mkdtemp()) or _OWN_DIR[spark.sparkContext.applicationId]
+    return f"{base.rstrip('/')}/{tag}-{uuid.uuid4().hex}"
+
+
+def stored(df: DataFrame, tag: str) -> DataFrame:
+    """Cuts lineage: the rows as a table in the shared folder."""
+    path = shared_folder(df.sparkSession, tag)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
 def read_baskets(spark: SparkSession, path: str, sep: str = r"\s+") -> DataFrame:
     """One transaction per text line -> (tid, item) rows without repeats; empty lines are left out."""
     lines = spark.read.text(path).where(F.trim("value") != "").withColumn("tid", F.monotonically_increasing_id())
