@@ -268,3 +268,72 @@ def test_prepare(spark):
     assert df.select(prepare.bin_quantile(df, "x", 4).alias("b")).distinct().count() == 4
     pairs = {(r["a"], r["b"]): r["support"] for r in prepare.pair_supports(tx, 2).collect()}
     assert pairs == {("a", "b"): 4}
+
+
+FRAME_SWITCHES = [
+    {}, {"order": "static"}, {"order": "initial", "bounds": False}, {"pass2": "full", "superset": "own"}, {"root_bounds": True}, {"superset": "none", "collapse": True},
+    {"longest_only": True}, {"constraints": (MinLength(3),)}, {"constraints": (MustContain(["a"]),)}, {"constraints": (Exclude(["b"]),)}, {"constraints": (MustContain(["zz"]),)},
+]
+
+
+@pytest.mark.parametrize("options", FRAME_SWITCHES, ids=str)
+def test_frames_take_every_option(spark, options):
+    """The search in frames against brute force and against the search on the driver."""
+    sets = random_sets(3)
+    tx = frame(spark, sets)
+    r, d = mine_maximal(tx, 7, state="frames", **options), mine_maximal(tx, 7, **options)
+    assert got(r) == got(d) and r.longest == d.longest
+    assert sorted(map(tuple, r.to_frame().collect())) == sorted(map(tuple, d.to_frame().collect()))
+    if not set(options) & {"longest_only", "constraints"}:
+        assert got(r) == maximal(brute(sets, 7))
+
+
+def test_frames_resume_and_rules(spark, tmp_path):
+    from lodestrata.plans.constraints import Constraint
+
+    tx, folder = frame(spark, random_sets(5)), f"file://{tmp_path}/run"
+    whole = mine_maximal(tx, 6, state="frames", run_dir=folder, keep_counts=True)
+    assert got(whole) == got(mine_maximal(tx, 6, state="frames", run_dir=folder, resume=True)) == got(mine_maximal(tx, 6, run_dir=folder, resume=True)) == got(mine_maximal(tx, 6))
+    # ties are ordered by rank in frames, so the nodes may differ from those on the driver; each rule is a rule
+    every = {(r["antecedent"], r["consequent"]): (r["support"], r["confidence"]) for r in rules.rules_complete(tx, whole, 0.6).collect()}
+    own = [(r["antecedent"], r["consequent"], r["support"], r["confidence"]) for r in rules.rules_from_nodes(whole, 0.6).collect()]
+    assert own and all(every[a, c] == (n, pytest.approx(share)) for a, c, n, share in own)
+    with pytest.raises(ValueError):
+        mine_maximal(tx, 6, state="frames", constraints=(Constraint(),))
+
+
+def test_counters_of_very_many_tasks(spark):
+    """Two levels of sums give the same counts, whatever the number of partitions."""
+    data = encode(frame(spark, random_sets(6, n=200)), 5)
+    nodes = [((0,), (1, 2)), ((1,), (2, 3))]
+    want = count_nodes(data.blocks, nodes)
+    many = data.blocks.repartition(2000)
+    full, tails = count_nodes(many.unionByName(data.blocks.repartition(700)), nodes)
+    assert (full == 2 * want[0]).all() and all((a == 2 * b).all() for a, b in zip(tails, want[1]))
+    data.release()
+
+
+def test_bounds_of_a_level_equal_single_ones():
+    from lodestrata.operators.bounds import Level, level_bounds
+    from lodestrata.plans.levelwise import generate
+
+    rng = random.Random(2)
+    frequent = brute(random_sets(8), 4)
+    rank = {x: k for k, x in enumerate("abcdefgh")}
+    known = {tuple(rank[x] for x in s): n for s, n in frequent.items()}
+    lower = {s: n - rng.randrange(3) for s, n in known.items()}
+    upper = {s: n + rng.randrange(3) for s, n in known.items()}
+    for k in (3, 4, 5):
+        one, two = [s for s in known if len(s) == k - 1], [s for s in known if len(s) == k - 2]
+        candidates = generate(sorted(one))
+        if candidates:
+            best, most = level_bounds(candidates, Level(one, lower, upper, k - 1), Level(two, lower, upper, k - 2))
+            sides = {s: v for s, v in lower.items() if len(s) in (k - 1, k - 2)}, {s: v for s, v in upper.items() if len(s) in (k - 1, k - 2)}
+            assert [(a, b) for a, b in zip(best.tolist(), most.tolist())] == [bound_support(c, *sides) for c in candidates]
+
+
+def test_large_groups_are_mined_apart(spark):
+    rows = [(g, f"{g}{k}", x) for g, seed in (("p", 1), ("q", 2), ("r", 3)) for k, s in enumerate(random_sets(seed, n=20 if g == "q" else 8)) for x in s]
+    tx = spark.createDataFrame(rows, "g string, tid string, item string")
+    want = sorted(map(tuple, mine_per_group(tx, "g", 0.5).collect()))
+    assert want and sorted(map(tuple, mine_per_group(tx, "g", 0.5, local_rows=50).collect())) == want
