@@ -52,7 +52,7 @@ def pieces(docs: DataFrame, path: str, capacity: int = CAPACITY, end_id: int = E
         encode, end = encoder(path, "word").encode, np.array([end_id], "<u4").tobytes()
         for batch in batches:
             offsets, _ = utf8_parts(batch.column(1))
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, 1 << 20):
                 ids = batch.column(0)[lo:hi].to_pylist()
                 out = []
                 for doc, raw in zip(ids, encode(batch.column(1)[lo:hi].to_pylist())):

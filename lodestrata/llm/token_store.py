@@ -160,7 +160,7 @@ def tokenize(docs: DataFrame, path: str, end_id: int = END_ID) -> DataFrame:
         encode, end = encoder(path, "byte").encode, np.array([end_id], "<u4").tobytes()
         for batch in batches:
             offsets, _ = utf8_parts(batch.column(1))
-            for lo, hi in slices(offsets):
+            for lo, hi in slices(offsets, 1 << 20):
                 out = []
                 for doc, raw in zip(batch.column(0)[lo:hi].to_pylist(), encode(batch.column(1)[lo:hi].to_pylist())):
                     ids = np.frombuffer(raw + end, "<u4")
