@@ -1,9 +1,11 @@
-"""Suffix arrays by induced sorting, written for numpy: whole bucket waves instead of one suffix at a time."""
+"""Suffix arrays by induced sorting at all levels of the recursion, in numpy: whole bucket waves where they are few."""
 
 from __future__ import annotations
 
 import numpy as np
 
+WAVE_COST = 40  # a wave takes about the time of so many single suffixes
+
 
 def _induce(text: np.ndarray, is_s: np.ndarray, lms: np.ndarray, heads: np.ndarray, tails: np.ndarray) -> np.ndarray:
     """Order of all suffixes that follows from the given order of the leftmost-smaller ones.
@@ -72,18 +74,35 @@ def _induce(text: np.ndarray, is_s: np.ndarray, lms: np.ndarray, heads: np.ndarr
     return order
 
 
-def _by_doubling(names: np.ndarray) -> np.ndarray:
-    """Suffix order of a string of names, by doubling the compared length until all ranks differ."""
-    rank, n, h = names.astype(np.int64), len(names), 1
-    while True:
-        key = rank * (n + 1)
-        key[: n - h] += rank[h:] + 1 if h < n else 0
-        order = np.argsort(key, kind="stable")
-        rank = np.empty(n, np.int64)
-        rank[order] = np.cumsum(np.diff(key[order], prepend=key[order[0]]) != 0)
-        if rank[order[-1]] == n - 1:
-            return order
-        h *= 2
+def _induce_singly(text: np.ndarray, is_s: np.ndarray, lms: np.ndarray, heads: np.ndarray, tails: np.ndarray) -> np.ndarray:
+    """The same order as `_induce`, a suffix at a time: for strings whose waves would be many and small."""
+    out = np.full(len(text), -1, np.int32)
+    order, letter, smaller = memoryview(out), memoryview(text), is_s.tobytes()
+    edge = tails.tolist()
+    for at in lms[::-1].tolist():
+        edge[letter[at]] -= 1
+        order[edge[letter[at]]] = at
+    edge = heads.tolist()
+    for place in range(len(text)):
+        at = order[place] - 1
+        if at >= 0 and not smaller[at]:
+            order[edge[letter[at]]] = at
+            edge[letter[at]] += 1
+    edge = tails.tolist()
+    for place in range(len(text) - 1, -1, -1):
+        at = order[place] - 1
+        if at >= 0 and smaller[at]:
+            edge[letter[at]] -= 1
+            order[edge[letter[at]]] = at
+    return out
+
+
+def _few_waves(text: np.ndarray, sigma: int) -> bool:
+    """Whether whole waves pay off: a bucket has as many waves as the longest run of its letter."""
+    begins = np.flatnonzero(np.diff(text, prepend=-1))
+    longest = np.zeros(sigma, np.int64)
+    np.maximum.at(longest, text[begins], np.diff(np.append(begins, len(text))))
+    return int(longest.sum()) * WAVE_COST < len(text)
 
 
 def suffix_array(text: np.ndarray) -> np.ndarray:
@@ -106,7 +125,8 @@ def suffix_array(text: np.ndarray) -> np.ndarray:
     counts = np.bincount(full)
     tails = np.cumsum(counts)
     heads = tails - counts
-    order = _induce(full, is_s, lms, heads, tails)
+    induce = _induce if _few_waves(full, len(counts)) else _induce_singly
+    order = induce(full, is_s, lms, heads, tails)
     if len(lms) > 1:
         marked = np.zeros(n + 1, bool)
         marked[lms] = True
@@ -128,10 +148,10 @@ def suffix_array(text: np.ndarray) -> np.ndarray:
         names[ranked] = np.concatenate([[0], np.cumsum(~same)])
         reduced = names[lms]
         if len(same) and same.any():
-            sub = suffix_array(reduced) if reduced.max() < 2000 else _by_doubling(reduced)
+            sub = suffix_array(reduced)
         else:
             sub = np.argsort(reduced, kind="stable")
-        order = _induce(full, is_s, lms[sub], heads, tails)
+        order = induce(full, is_s, lms[sub], heads, tails)
     return order[1:]
 
 

@@ -188,6 +188,28 @@ def test_suffix_array():
             assert reach[k] == (a == b and len(a) == 8)
 
 
+def test_suffix_array_recursion(monkeypatch):
+    from lodestrata.llm import suffix_array as A
+
+    rng = np.random.default_rng(1)
+    words = [rng.integers(97, 123, int(n)).astype(np.uint8) for n in rng.integers(2, 12, 900)]
+    repeats = np.concatenate([words[k] for k in rng.integers(0, 900, 6000)])  # thousands of names at the first level
+    run = np.concatenate([np.full(20_000, 97, np.uint8), repeats[:500], np.full(9_000, 97, np.uint8)])
+    for s in (repeats, np.tile(repeats[:700], 12), run):
+        expected = np.argsort(np.array([s[i:].tobytes()[:30_000] for i in range(len(s))], object), kind="stable") if len(s) < 10_000 else None
+        found = []
+        for cost in (0, 40, 1 << 40):  # waves at all levels, mixed, single suffixes at all levels
+            monkeypatch.setattr(A, "WAVE_COST", cost if s is not run else max(cost, 40))
+            found.append(A.suffix_array(s))
+        assert all((f == found[0]).all() for f in found)
+        raw, order = s.tobytes(), found[0]
+        if expected is not None:
+            assert (order == expected).all()
+        assert (np.sort(order) == np.arange(len(s))).all()
+        for k in rng.integers(1, len(s), 3000).tolist():
+            assert raw[order[k - 1] :] < raw[order[k] :]
+
+
 def test_long_texts_are_cut_into_segments(monkeypatch):
     from lodestrata.llm import near_dedup as N
     from lodestrata.llm import substring_dedup as S
