@@ -717,7 +717,7 @@ def test_pipeline_links_from_080(spark, sf_dir):
         assert sorted(r["doc_id"] for r in C.near_dedup_stage(spark, frame(spark, [texts[k] for k in pair]), sf_dir).collect()) == left
 
 
-@pytest.mark.parametrize("name", ["op1_exact_dedup", "op6_warc_roundtrip"])
+@pytest.mark.parametrize("name", ["op1_exact_dedup", "op4_near_dedup", "op6_warc_roundtrip", "op8_substring_dedup"])
 def test_registered_sql(spark, sf_dir, name):
     import duckdb
 
