@@ -246,6 +246,14 @@ def supports_of(data: Encoded, sets: list[tuple[int, ...]]) -> list[int]:
     return [int(t[0]) for t in tails]
 
 
+def with_supports(rows: DataFrame, known: DataFrame) -> DataFrame:
+    """FREQUENT rows with the supports that were left open counted, in one scan of rows (items, weight)."""
+    whole = F.col("support").isNotNull()
+    asked = known.where(~whole).select(F.slice("itemset", F.lit(1), F.size("itemset") - 1).alias("head"), F.slice("itemset", -1, 1).alias("tail"), F.lit(0).cast("bigint").alias("head_support"), "itemset", "support_lb", "proof", "found_pass")
+    told = count_frontier(rows, asked.select("head", "tail", "head_support"), False).select("head", "tail", F.element_at("tail_supports", 1).alias("support"))
+    return stored(known.where(whole).unionByName(asked.join(told, ["head", "tail"]).select("itemset", "support", "support_lb", "proof", "found_pass")), "known")
+
+
 def _mine_frames(spark, data: Encoded, log, order, bounds, root_bounds, pass2, superset, exact_support, constraints, keep_counts, run_dir, saved) -> FrameResult:
     """The same search with frontier and known sets in tables that are written each pass; no limit on either.
 
@@ -297,8 +305,5 @@ def _mine_frames(spark, data: Encoded, log, order, bounds, root_bounds, pass2, s
         log.add("lookahead", nodes_counted=size, itemsets_counted=int(seen or 0), frequent_found=0, physical_scans=1, frontier_rows=left, known_rows=known.count(), seconds=time.time() - began)
         size = left
     if exact_support:
-        whole = F.col("support").isNotNull()
-        asked = known.where(~whole).select(F.slice("itemset", F.lit(1), F.size("itemset") - 1).alias("head"), F.slice("itemset", -1, 1).alias("tail"), F.lit(0).cast("bigint").alias("head_support"), "itemset", "support_lb", "proof", "found_pass")
-        told = count_frontier(rows, asked.select("head", "tail", "head_support"), False).select("head", "tail", F.element_at("tail_supports", 1).alias("support"))
-        known = stored(known.where(whole).unionByName(asked.join(told, ["head", "tail"]).select("itemset", "support", "support_lb", "proof", "found_pass")), "known")
+        known = with_supports(rows, known)
     return FrameResult(spark, data, known, log, k, kept_counts)

@@ -66,6 +66,8 @@ for _name, _w, _s in (("doc_traits_10", "doc_traits", "0.1"), ("cust_brand_60",
     _add(f"levelwise_lb_mfi_{_name}", _mined(_w, _s, mine_levelwise, output="maximal", bounds=True), ORACLE_SQL[f"mfi_{_name}"])
     _add(f"two_way_mfi_{_name}", _mined(_w, _s, mine_two_way), ORACLE_SQL[f"mfi_{_name}"])
     _add(f"longest_{_name}", _mined(_w, _s, mine_longest), oracle.longest(_sql(_w), _s))
+_add("levelwise_frames_all_doc_traits_30", _mined("doc_traits", "0.3", mine_levelwise, state="frames"), oracle.patterns(_sql("doc_traits"), "0.3", "sup"))
+_add("levelwise_lb_frames_mfi_doc_traits_30", _mined("doc_traits", "0.3", mine_levelwise, output="maximal", bounds=True, state="frames"), ORACLE_SQL["mfi_doc_traits_30"])
 _add("longest_frames_doc_traits_10", _mined("doc_traits", "0.1", mine_longest, state="frames"), oracle.longest(_sql("doc_traits"), "0.1"))
 _add("longest_doc_words_40", _mined("doc_words", "0.4", mine_longest), oracle.longest(_sql("doc_words"), "0.4"))
 

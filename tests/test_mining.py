@@ -288,6 +288,21 @@ def test_frames_take_every_option(spark, options):
         assert got(r) == maximal(brute(sets, 7))
 
 
+@pytest.mark.parametrize("options", [{"output": "maximal", "grouped_index": True}, {"bounds": True}], ids=str)
+def test_levels_in_frames(spark, options):
+    """Levels in tables against the same levels on the driver: sets, supports and what each pass counts."""
+    sets = random_sets(4)
+    frequent, tx = brute(sets, 5), frame(spark, sets)
+    f, d = mine_levelwise(tx, 5, state="frames", **options), mine_levelwise(tx, 5, **options)
+    assert got(f) == got(d) == (maximal(frequent) if "output" in options else frequent)
+    assert (f.passes, f.longest, f.nodes_counted, f.log.total("bounded_hits")) == (d.passes, d.longest, d.nodes_counted, d.log.total("bounded_hits"))
+
+
+def test_levels_in_frames_without_sets(spark):
+    assert mine_levelwise(frame(spark, []), 1, state="frames").to_frame().count() == 0
+    assert got(mine_levelwise(frame(spark, [("a",), ("b",)]), 2, state="frames", output="maximal")) == {}
+
+
 def test_frames_resume_and_rules(spark, tmp_path):
     from lodestrata.plans.constraints import Constraint
 
