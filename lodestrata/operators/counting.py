@@ -15,6 +15,8 @@ from pyspark.sql import functions as F
 from ..model import Node, TooManyPatterns
 
 SLICE_BYTES, MAX_BROADCAST, VECTOR, SALTS = 64 << 20, 512 << 20, 4096, 256
+#: items in heads and tails up to which the join plan sends the frontier to the rows instead of shuffling rows
+SENT_ITEMS = 1 << 19
 
 
 class Flat:
@@ -156,17 +158,20 @@ def count_pairs(blocks: DataFrame, n_items: int) -> list[np.ndarray]:
 
 
 def count_frontier(rows: DataFrame, frontier: DataFrame, with_full: bool = True, salt: int = 8) -> DataFrame:
-    """Join plan: rows (items, weight) and a FRONTIER frame -> COUNTS, without broadcast.
+    """Join plan: rows (items, weight) and a FRONTIER frame -> COUNTS; rows are never broadcast, however small their files.
 
-    A row meets the nodes whose first head item it has. Hot first items are salted: rows are dealt to
+    A row meets the nodes whose first head item it has. A frontier of at most SENT_ITEMS goes to the rows by
+    broadcast; with a larger one both are shuffled. Hot first items are salted then: rows are dealt to
     `salt` copies of the node. Only the part of a row from that item on is needed, since the first item of
     a head is the least of everything below it.
     """
+    sent = (frontier.agg(F.sum(F.size("head") + F.size("tail") + 4)).first()[0] or 0) <= SENT_ITEMS
+    salt = 1 if sent else salt
     least = frontier.select("head", "tail", "head_support", F.array_min("head").alias("root"))
     nodes = least.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(salt - 1))))
     roots = rows.select("items", "weight", F.explode("items").alias("root"), F.pmod(F.xxhash64("items"), F.lit(salt)).cast("int").alias("salt"))
     cut = roots.select("root", "salt", "weight", F.filter("items", lambda x: x >= F.col("root")).alias("items"))
-    met = cut.join(nodes, ["root", "salt"]).where(F.size(F.array_except("head", "items")) == 0)
+    met = cut.join(F.broadcast(nodes) if sent else nodes.hint("merge"), ["root", "salt"]).where(F.size(F.array_except("head", "items")) == 0)
     hits = met.select("head", "weight", F.explode(F.concat(F.array_intersect("tail", "items"), F.when(F.size(F.array_except("tail", "items")) == 0, F.array(F.lit(-1))).otherwise(F.array().cast("array<int>")))).alias("item"))
     counts = hits.groupBy("head", "item").agg(F.sum("weight").alias("s")).groupBy("head").agg(F.map_from_entries(F.collect_list(F.struct("item", "s"))).alias("m"))
     zero = F.lit(0).cast("bigint")

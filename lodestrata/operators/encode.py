@@ -29,7 +29,7 @@ class Encoded:
     minsup: int
 
     def rows(self) -> DataFrame:
-        """(items array<int> ascending, weight) for the join plan, unpacked from the blocks."""
+        """(items array<int> ascending, weight) for the join plan, unpacked from the blocks; equal sets are one row."""
 
         def work(batches):
             for b in batches:
@@ -42,7 +42,8 @@ class Encoded:
                     weight = np.frombuffer(weights, "<i8") if weights else np.ones(n, np.int64)
                     yield pa.RecordBatch.from_arrays([items, pa.array(weight)], ["items", "weight"])
 
-        return self.blocks.mapInArrow(work, "items array<int>, weight bigint").where(F.size("items") > 0)
+        rows = self.blocks.mapInArrow(work, "items array<int>, weight bigint").where(F.size("items") > 0)
+        return rows.groupBy("items").agg(F.sum("weight").alias("weight"))
 
     def release(self) -> None:
         self.blocks.unpersist()
