@@ -173,6 +173,7 @@ def _mine_frames(spark, data: Encoded, log: PassLog, method: str, output: str, b
         found = stored(found, "level")
         done = level.join(found.select(F.explode(subsets_minus_one("itemset")).alias("itemset")).distinct(), "itemset", "left_anti") if output == "maximal" else level
         done = done.select("itemset", "support", F.col("lb").alias("support_lb"), F.when(F.col("support").isNull(), "bounded").otherwise("counted").alias("proof"), F.lit(k - 1).alias("found_pass"))
+        done = stored(done, "done")
         known = done if known is None else known.unionByName(done)
         size = found.count()
         log.add(method, nodes_counted=n["open"], itemsets_counted=n["open"], bounded_hits=n["proven"], frequent_found=size, physical_scans=int(n["open"] > 0), frontier_rows=size, seconds=time.time() - began)
