@@ -55,8 +55,12 @@ _TRAITS = {
 
 
 def _traits(spark: SparkSession, d: str) -> DataFrame:
-    docs = load_table(spark, d, "documents").join(load_table(spark, d, "labels"), "doc_id", "left")
-    return I.record_sets(docs, {k: F.expr(v.format(s="STRING", digit="text rlike '[0-9]'")) for k, v in _TRAITS.items()})
+    """Traits of the text come before the join, so no text is shuffled; labels, a row per document, are never broadcast."""
+    traits = {k: F.expr(v.format(s="STRING", digit="text rlike '[0-9]'")) for k, v in _TRAITS.items()}
+    of_label = ("quality", "toxic")
+    docs = load_table(spark, d, "documents").select("doc_id", *(c.alias(k) for k, c in traits.items() if k not in of_label))
+    rows = docs.join(load_table(spark, d, "labels").select("doc_id", *of_label).hint("merge"), "doc_id", "left")
+    return I.record_sets(rows, {k: c if k in of_label else F.col(k) for k, c in traits.items()})
 
 
 def _traits_sql() -> str:
