@@ -6,8 +6,8 @@ text) the set is empty and linked with nothing. Documents are linked when 100 *
 a component's least doc_id stays. Rows of equal doc_id count as one vertex. Rows without doc_id are linked with
 nothing and stay (their component_id is null). Empty tables give empty results.
 
-Equal sets are one class from the start, so copies are never compared. Each banding bucket first links its
-members with its least one (a star, not all pairs). Only members that end in different components are
+Equal sets are one class from the start, so copies are never compared. Each document is first compared with the
+least one of all its buckets, then each bucket's members with its least one (a star, not all pairs). Only members that end in different components are
 compared with each other, in blocks of bounded size, so that no pair that shares a bucket is skipped.
 """
 
@@ -374,6 +374,13 @@ def compare_blocks(members: DataFrame, reps: DataFrame, docs: DataFrame, percent
     return in_blocks(whole, F.col("parts"), ["root", "signature", "members"], link, "a bigint, b bigint").distinct()
 
 
+def with_roots(rest: DataFrame, roots: DataFrame) -> DataFrame:
+    """(bucket, doc_id, root) of the rows (bucket, doc_id). A document is joined once, with all its buckets."""
+    held = rest.groupBy("doc_id").agg(F.collect_list("bucket").alias("buckets"))
+    rooted = held.join(roots.select(F.col("member").alias("doc_id"), "root"), "doc_id", "left")
+    return rooted.select(F.explode("buckets").alias("bucket"), "doc_id", F.coalesce("root", "doc_id").alias("root"))
+
+
 def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> DataFrame:
     """(doc_id, n_shingles, component_id) of every row of docs."""
     spark = docs.sparkSession
@@ -386,13 +393,15 @@ def groups(docs: DataFrame, percent: int = PERCENT, star_rounds: int = 4) -> Dat
     buckets = bands.groupBy("bucket").agg(F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n")).where("n > 1")
     members = keep(bands.join(buckets, "bucket"), "buckets")
     release(spark)
-    pairs = members.where("doc_id <> pivot").select(F.col("pivot").alias("a"), F.col("doc_id").alias("b")).distinct()
+    # a document's least pivot first: in a group of near copies that links most, and the loop compares what it leaves open
+    pairs = members.where("doc_id <> pivot").groupBy(F.col("doc_id").alias("b")).agg(F.min("pivot").alias("a")).select("a", "b")
     links = linked(prune(pairs, reps, percent), docs, percent)
     roots = components(links)
-    rest = members.where("doc_id <> pivot").select("bucket", "doc_id")
+    release(spark)
+    rest = members.select("bucket", "doc_id")
     for step in range(star_rounds + 1):
-        # members other than the pivots so far, in buckets where they lie in more than one component
-        rooted = rest.join(roots.select(F.col("member").alias("doc_id"), "root"), "doc_id", "left").select("bucket", "doc_id", F.coalesce("root", "doc_id").alias("root"))
+        # members that were not yet compared with their bucket's, in buckets where they lie in more than one component
+        rooted = with_roots(rest, roots)
         alike = [F.sum(F.xxhash64("doc_id", F.lit(seed)).cast("decimal(38,0)")).alias(f"h{seed}") for seed in (1, 2)]
         open_ = rooted.groupBy("bucket").agg(F.min("root").alias("r0"), F.max("root").alias("r1"), F.min("doc_id").alias("pivot"), F.count(F.lit(1)).alias("n"), *alike).where("r0 <> r1")
         # buckets with the same members, as copies have in most bands, are compared once, in the least band

@@ -730,3 +730,22 @@ def test_registered_sql(spark, sf_dir, name):
     columns = sorted(have.columns)
     assert columns == sorted(want.columns)
     assert sorted(map(str, (tuple(r[c] for c in columns) for r in have.collect()))) == sorted(map(str, want.select(*columns).fetchall()))
+
+
+def test_near_copies_make_one_pair_each(spark, monkeypatch):
+    """pipeline: in a group of near copies, what is compared follows the documents, not documents times bands."""
+    from lodestrata.llm import near_dedup as N
+
+    rng = random.Random(4)
+    base = [f"w{rng.randrange(10**6)}" for _ in range(200)]
+    near = [" ".join(base[:k] + ["x"] + base[k + 1 :]) for k in range(10, 190, 3)]
+    compared, prune = [], N.prune
+
+    def counted(pairs, reps, percent):
+        compared.append(pairs.count())
+        return prune(pairs, reps, percent)
+
+    monkeypatch.setattr(N, "prune", counted)
+    got = N.groups(frame(spark, list(enumerate(near))), 80).collect()
+    assert {r["component_id"] for r in got} == {0} and len(got) == len(near)
+    assert max(compared) <= len(near)
