@@ -30,7 +30,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import keep, keep_counted, lean, slices, texts, utf8_parts
+from .common import keep, keep_counted, lean, release, slices, texts, utf8_parts
 from .tokens import encoder
 
 CAPACITY, END_ID, RANGE_RUNS = 4096, 1, 512
@@ -142,7 +142,7 @@ def matches(lengths: DataFrame, capacity: int = CAPACITY) -> DataFrame:
     if seen["top"] is not None and not 0 < seen["low"] <= seen["top"] <= capacity:
         raise ValueError(f"pieces of {seen['low']} to {seen['top']} ids don't fit {capacity}")
     opened, found, state = 0, None, started
-    floor = new = 0
+    floor = new = rounds = 0
     if seen["top"] is not None:
         floor, new = seen["top"] // 2, -(-int(seen["tokens"]) // capacity)
     while seen["top"] is not None:
@@ -154,6 +154,9 @@ def matches(lengths: DataFrame, capacity: int = CAPACITY) -> DataFrame:
         rows = _swept(state.where(now), capacity, max(2, min(most, seen["rows"] // RANGE_RUNS))).unionByName(later, allowMissingColumns=True)
         is_piece, is_gap = F.col("kind") == PIECE, F.col("kind").isin(GAP, UPDATED)
         stored, seen = keep_counted(rows, "packing-round", top=F.max(F.when(is_piece, F.col("size"))), active=F.max(F.when(is_piece & (F.col("size") > floor), F.col("size"))), gap=F.max(F.when(is_gap, F.col("size"))), rows=F.count(F.lit(1)))
+        rounds += 1
+        if rounds % 4 == 0:  # shuffle files of many small rounds add up
+            release(spark)
         own = stored.where(F.col("kind") == MATCH).select("size", "first", "n", "seq", "each", "offset")
         found = own if found is None else found.unionByName(own)
         state = stored.where(F.col("kind") != MATCH).select(F.when(F.col("kind") == UPDATED, GAP).otherwise(F.col("kind")).alias("kind"), "size", "first", "n")
