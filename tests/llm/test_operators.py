@@ -341,6 +341,41 @@ def test_token_files(spark, texts_, tmp_path):
     assert T.digest(frame(spark, [])).count() == 0
 
 
+def test_known_words_need_no_tokenizer():
+    """Columns equal the library's ids of whole texts, and words met before don't go through it again, whatever mark follows."""
+    import pyarrow as pa
+    from tokenizers import Tokenizer
+
+    from lodestrata.llm import token_store as T
+    from lodestrata.llm.tokens import ChunkEncoder
+
+    tokenizer, e, rng = Tokenizer.from_file(T.tokenizer_path()), ChunkEncoder(T.tokenizer_path(), "byte"), random.Random(5)
+    tokenizer.encode_special_tokens = True
+    spaces = [*" \n\t\r\x0b\x0c\x1c\x85\xa0", "  ", " \n", "\n\n", "\u2003", "\u3000", "\u3000 ", " \xa0", "\u180e", "\u200b"]
+    signs = [*"abSre09'.,-_!\x00\x02", *map(chr, range(0xA1, 0x250)), "'s", "'re", "中", "한", "٣", "e\u0301", "😀", "“", "<|endoftext|>"]
+    for _ in range(60):
+        texts = ["".join(rng.choice(spaces if rng.random() < 0.4 else signs) for _ in range(rng.choice((0, 1, 2, 3, 9, 50)))) for _ in range(40)]
+        ids, ends = e.encode_bytes(pa.array(["not this one", *texts], pa.string())[1:])
+        for t, own in zip(texts, np.split(ids, ends[:-1])):
+            assert own.tolist() == tokenizer.encode(t, add_special_tokens=False).ids, t
+        assert ends[-1] == len(ids)
+    assert [x.tolist() for x in e.encode_bytes(pa.array([], pa.string()))] == [[], []]
+
+    e.encode(["zorblequi glänzeraß? zorblequi.\nglänzeraß zorblequi! glänzeraß; ) - 77 77)\n\n"])
+    e.merge = e._whole = e.tokenizer = None
+    e.encode(["zorblequi) glänzeraß. zorblequi\n\nglänzeraß\nzorblequi- glänzeraß! 77"])
+
+
+def test_counts_of_narrow_and_wide_ids(spark):
+    from lodestrata.llm import token_store as T
+
+    rows = [([1, 5, 5], "<u2"), ([0, 5], "<u2"), ([70000, 1], "<u4"), ([3, 3], "<u4"), ([9], "<u2")]
+    stored = spark.createDataFrame([(bytearray(np.array(ids, t).tobytes()), len(ids)) for ids, t in rows], "ids binary, n_tokens bigint").coalesce(1)
+    counts = T.count_ids(stored)
+    assert {k: int(counts[k]) for k in np.flatnonzero(counts)} == {0: 1, 1: 2, 3: 2, 5: 3, 9: 1, 70000: 1}
+    assert T.count_ids(stored.limit(0)).tolist() == [0]
+
+
 def test_huffman():
     from lodestrata.llm import token_store as T
 
