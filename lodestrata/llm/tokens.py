@@ -62,8 +62,8 @@ def byte_cuts(offsets: np.ndarray, data: np.ndarray) -> np.ndarray:
         flags[offsets[(offsets > 0) & (offsets < n)] - 1] = 0
         if len(at):
             white = kind >= SPACE
-            run = np.cumsum(white & ~np.append(False, white[:-1]))
-            flags[white[:-1] & ~white[1:] & np.isin(run[:-1], run[at])] = 0
+            begins, lasts = np.flatnonzero(white & ~np.append(False, white[:-1])), np.flatnonzero(white[:-1] & ~white[1:])
+            flags[lasts[np.isin(np.searchsorted(begins, lasts, "right"), np.searchsorted(begins, at, "right"))]] = 0
         cut[1:n] |= (flags & BETWEEN) > 0
         cut[: n - 1] |= (flags & BEFORE) > 0
     return np.flatnonzero(cut)
